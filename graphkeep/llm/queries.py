@@ -6,10 +6,22 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphkeep.llm import mixing, pii
+from graphkeep.llm import html_main, mixing, pii, secret_scan, url_lists
 from graphkeep.llm.common import table
 
 
+def op6_html_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_main.report(table(spark, sf_dir, "pages"))
+
+
+def op7_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.report(table(spark, sf_dir, "documents"))
+
+
+def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_lists.query(spark, sf_dir)
+
+
 def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.report(table(spark, sf_dir, "documents"))
 
@@ -19,8 +31,14 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op9_pii": op9_pii, "op10_mixing": op10_mixing}
+    return {
+        "op6_html_main_text": op6_html_main_text,
+        "op7_secrets": op7_secrets,
+        "op8_url_filter": op8_url_filter,
+        "op9_pii": op9_pii,
+        "op10_mixing": op10_mixing,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_mixing": mixing.SQL}
+    return {"op8_url_filter": url_lists.SQL, "op10_mixing": mixing.SQL}
