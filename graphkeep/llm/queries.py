@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphkeep.llm import html_main, mixing, pii, secret_scan, url_lists
+from graphkeep.llm import html_main, mixing, pii, secret_scan, simhash, url_lists
 from graphkeep.llm.common import table
 
 
+def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op6_html_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_main.report(table(spark, sf_dir, "pages"))
 
@@ -32,6 +36,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op3_simhash": op3_simhash,
         "op6_html_main_text": op6_html_main_text,
         "op7_secrets": op7_secrets,
         "op8_url_filter": op8_url_filter,
