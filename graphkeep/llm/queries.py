@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphkeep.llm import html_main, mixing, pii, quality, secret_scan, simhash, url_lists
+from graphkeep.llm import html_main, mixing, pii, quality, secret_scan, simhash, toxicity, url_lists
 from graphkeep.llm.common import table
 
 
@@ -37,6 +37,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quality": quality.query,
+        "op2_toxicity": toxicity.query,
         "op3_simhash": op3_simhash,
         "op6_html_main_text": op6_html_main_text,
         "op7_secrets": op7_secrets,
