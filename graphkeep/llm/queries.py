@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphkeep.llm import html_main, mixing, pii, quality, secret_scan, simhash, toxicity, url_lists
+from graphkeep.llm import decontamination, html_main, mixing, pii, quality, secret_scan, simhash, toxicity, url_lists
 from graphkeep.llm.common import table
 
 
@@ -39,6 +39,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_quality": quality.query,
         "op2_toxicity": toxicity.query,
         "op3_simhash": op3_simhash,
+        "op4_decontamination": decontamination.query,
         "op6_html_main_text": op6_html_main_text,
         "op7_secrets": op7_secrets,
         "op8_url_filter": op8_url_filter,
