@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from graphkeep.llm import decontamination, html_main, mixing, pii, quality, secret_scan, simhash, toxicity, url_lists
+from graphkeep.llm import decontamination, html_main, mixing, mtree, pii, quality, secret_scan, simhash, toxicity, url_lists
 from graphkeep.llm.common import table
 
 
@@ -40,6 +40,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_toxicity": toxicity.query,
         "op3_simhash": op3_simhash,
         "op4_decontamination": decontamination.query,
+        "op5_top_k": mtree.query,
         "op6_html_main_text": op6_html_main_text,
         "op7_secrets": op7_secrets,
         "op8_url_filter": op8_url_filter,
@@ -49,4 +50,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_url_filter": url_lists.SQL, "op10_mixing": mixing.SQL}
+    return {"op5_top_k": mtree.SQL, "op8_url_filter": url_lists.SQL, "op10_mixing": mixing.SQL}
