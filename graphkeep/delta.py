@@ -19,14 +19,20 @@ def apply_edges(graph: Graph, delta: Delta) -> Graph:
 def diff(old: DataFrame, new: DataFrame, keys: list[str]) -> DataFrame:
     """Change rows: the columns of the answers, op ("-" or "+") and kind ("add", "remove", "replace").
 
-    A row whose key is in both answers with other values counts as replaced, with both its rows.
+    keys identify a row of an answer, so one full outer join finds all; a row whose key is in both
+    answers with other values counts as replaced, with both its rows.
     """
-    gone, came = old.exceptAll(new), new.exceptAll(old)
-    marked = gone.withColumn("op", F.lit("-")).unionByName(came.withColumn("op", F.lit("+")))
-    sides = marked.groupBy(*keys).agg(F.count_distinct("op").alias("sides"))
-    on = marked.join(sides, keys)
-    kind = F.when(F.col("sides") == 2, "replace").when(F.col("op") == "+", "add").otherwise("remove")
-    return on.withColumn("kind", kind).drop("sides")
+    columns = old.columns
+    a = old.select(*keys, F.struct(*columns).alias("_old"))
+    b = new.select(*keys, F.struct(*columns).alias("_new"))
+    both = a.join(b, keys, "full_outer").where(~F.col("_old").eqNullSafe(F.col("_new")))
+    kind = F.when(F.col("_old").isNull(), "add").when(F.col("_new").isNull(), "remove").otherwise("replace")
+    sides = F.filter(
+        F.array(F.struct(F.lit("-").alias("op"), F.col("_old").alias("row")), F.struct(F.lit("+").alias("op"), F.col("_new").alias("row"))),
+        lambda x: x["row"].isNotNull(),
+    )
+    rows = both.select(kind.alias("kind"), F.explode(sides).alias("side"))
+    return rows.select(*[F.col(f"side.row.{c}").alias(c) for c in columns], "side.op", "kind")
 
 
 def apply(old: DataFrame, change: DataFrame, keys: list[str]) -> DataFrame:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -75,11 +76,14 @@ class Delta:
 
 
 def edges_of(spark: SparkSession, pairs: list[tuple[int, int]]) -> DataFrame:
-    return spark.createDataFrame(pairs, EDGE)
+    """A local relation: it needs no job, and its exact size lets Spark broadcast it."""
+    src, dst = [p[0] for p in pairs], [p[1] for p in pairs]
+    return spark.createDataFrame(pa.table({"src": pa.array(src, pa.int64()), "dst": pa.array(dst, pa.int64())}))
 
 
 def vertices_of(spark: SparkSession, rows: list[tuple[int, str]]) -> DataFrame:
-    return spark.createDataFrame(rows, VERTEX)
+    ids, labels = [r[0] for r in rows], [r[1] for r in rows]
+    return spark.createDataFrame(pa.table({"id": pa.array(ids, pa.int64()), "label": pa.array(labels, pa.string())}))
 
 
 def delta_of(

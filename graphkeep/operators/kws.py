@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from graphkeep import delta as deltas
 from graphkeep.model import Delta, Graph, delta_of
-from graphkeep.plans.iterate import cut, union_all
+from graphkeep.plans.iterate import cut, cut_counted, union_all
 
 KDIST = "node long, kw string, dist int, next long"
 
@@ -137,54 +137,75 @@ def _better(a_dist: Column, a_next: Column, b_dist: Column, b_next: Column) -> C
 
 
 def apply(state: KwsState, delta: Delta) -> tuple[KwsState, DataFrame]:
-    """(new state, change of the (root, total) answer) after a batch."""
+    """(new state, change of the (root, total) answer) after a batch.
+
+    The new state's tables are plans over the old ones and the written changes; compact() writes them.
+    """
     q, old = state.query, state.kdist
     graph = deltas.apply_edges(state.graph, delta)
-    edges = cut(graph.edges, "edges")
-    graph = Graph(graph.vertices, edges)
-    aff = cut(affected(state, delta.deletes), "kws-affected")
-    carriers = _carriers(delta.new_vertices, q).join(old.select("node", "kw"), ["node", "kw"], "left_anti")
-    firm = old.join(aff, ["node", "kw"], "left_anti").unionByName(carriers)
+    edges = graph.edges
+    shrinks = not delta.deletes.isEmpty()
+    none = old.select("node", "kw").limit(0)
+    aff = cut(affected(state, delta.deletes), "kws-affected") if shrinks else none
+    carriers = _carriers(delta.new_vertices, q)
+    brings = not delta.new_vertices.isEmpty()
+    firm = old.join(aff, ["node", "kw"], "left_anti") if shrinks else old
+    if brings:
+        carriers = cut(carriers.join(old.select("node", "kw"), ["node", "kw"], "left_anti"), "kws-settled")
+        firm = firm.unionByName(carriers)
 
     # Potential values of affected entries, and seeds from insertions; both read firm entries only.
-    into = aff.join(edges.withColumnRenamed("src", "node"), "node")
-    supported = into.join(firm.select(F.col("node").alias("dst"), "kw", F.col("dist").alias("d")), ["dst", "kw"])
-    potential = supported.groupBy("node", "kw").agg(F.min(F.struct((F.col("d") + 1).alias("dist"), F.col("dst").alias("next"))).alias("b"))
-    seeds = _relax(firm, delta.inserts)
-    pending = potential.select("node", "kw", "b.dist", "b.next").unionByName(seeds).where(F.col("dist") <= q.bound)
-    pending = cut(_improving(pending, firm), "kws-pending")
+    pending = _relax(firm, delta.inserts)
+    if shrinks:
+        into = aff.join(edges.withColumnRenamed("src", "node"), "node")
+        supported = into.join(firm.select(F.col("node").alias("dst"), "kw", F.col("dist").alias("d")), ["dst", "kw"])
+        best = supported.groupBy("node", "kw").agg(F.min(F.struct((F.col("d") + 1).alias("dist"), F.col("dst").alias("next"))).alias("b"))
+        pending = pending.unionByName(best.select("node", "kw", "b.dist", "b.next"))
+    pending, n_pending = cut_counted(_improving(pending.where(F.col("dist") <= q.bound), firm), "kws-pending")
 
     # Settle in order of distance: nothing can improve an entry once its level has come.
-    settled = [cut(carriers, "kws-settled")]
-    last = settled[0]
+    settled, n_last = [carriers] if brings else [], 1 if brings else 0
+    due = sorted(r.dist for r in pending.select("dist").distinct().collect()) if n_pending else []
     for d in range(1, q.bound + 1):
-        wave = _relax(last, edges)
-        now = pending.where(F.col("dist") == d).unionByName(wave)
-        best = now.groupBy("node", "kw").agg(F.min("next").alias("next")).withColumn("dist", F.lit(d))
-        best = best.join(union_all(settled).select("node", "kw"), ["node", "kw"], "left_anti")
-        last = cut(_improving(best.select("node", "kw", "dist", "next"), firm), "kws-settled")
-        settled.append(last)
-    fixed = union_all(settled)
+        waves = [pending.where(F.col("dist") == d)] if d in due else []
+        waves += [_relax(settled[-1], edges)] if n_last else []
+        n_last = 0
+        if waves:
+            best = union_all(waves).groupBy("node", "kw").agg(F.min("next").alias("next")).withColumn("dist", F.lit(d))
+            if settled:
+                best = best.join(union_all(settled).select("node", "kw"), ["node", "kw"], "left_anti")
+            wave, n_last = cut_counted(_improving(best.select("node", "kw", "dist", "next"), firm), "kws-settled")
+            settled.append(wave)
+    fixed = union_all(settled) if settled else old.limit(0)
+    if not settled and not shrinks:
+        return KwsState(graph, q, old, {"touched": none, "affected": none}), _change(state, state, none)
 
     # An entry that only lost or gained an equally short way keeps its distance; its next is taken anew.
     kept = firm.join(fixed.select("node", "kw"), ["node", "kw"], "left_anti").unionByName(fixed)
     moved = aff.unionByName(fixed.select("node", "kw")).distinct()
     behind = moved.join(edges.withColumnRenamed("dst", "node"), "node").select(F.col("src").alias("node"), "kw")
     tails = delta.inserts.unionByName(delta.deletes).select(F.col("src").alias("node")).distinct()
-    recheck = behind.unionByName(kept.join(tails, "node", "left_semi").select("node", "kw")).unionByName(moved).distinct()
-    again = kept.join(recheck, ["node", "kw"]).where("dist > 0").select("node", "kw", "dist")
+    at_tails = kept.join(tails, "node", "left_semi").select("node", "kw")
+    recheck = cut(behind.unionByName(at_tails).unionByName(moved).distinct(), "kws-touched")
+    again = cut(kept.join(recheck, ["node", "kw"]).select("node", "kw", "dist", "next"), "kws-again")
     ahead = kept.select(F.col("node").alias("dst"), "kw", (F.col("dist") + 1).alias("dist"))
     nexts = (
-        again.join(edges.withColumnRenamed("src", "node"), "node")
+        again.where("dist > 0").select("node", "kw", "dist")
+        .join(edges.withColumnRenamed("src", "node"), "node")
         .join(ahead, ["dst", "kw", "dist"])
         .groupBy("node", "kw", "dist")
         .agg(F.min("dst").alias("next"))
-    )
-    nexts = cut(nexts.unionByName(kept.join(recheck, ["node", "kw"]).where("dist = 0").select("node", "kw", "dist", "next")), "kws-next")
-    gone = cut(recheck.unionByName(moved).distinct(), "kws-touched")
-    new = cut(old.unionByName(carriers).join(gone, ["node", "kw"], "left_anti").unionByName(nexts.select(*old.columns)), "kdist")
-    state2 = KwsState(graph, q, new, {"touched": gone, "affected": aff})
-    return state2, _change(state, state2, gone)
+    )
+    nexts = cut(nexts.unionByName(again.where("dist = 0")), "kws-next")
+    new = firm.join(recheck, ["node", "kw"], "left_anti").unionByName(nexts.select(*old.columns))
+    after = KwsState(graph, q, new, {"touched": recheck, "affected": aff})
+    return after, _change(state, after, recheck)
+
+
+def compact(state: KwsState) -> KwsState:
+    """The state with its tables written, so that plans don't grow from update to update."""
+    graph = Graph(cut(state.graph.vertices, "vertices"), cut(state.graph.edges, "edges"))
+    return KwsState(graph, state.query, cut(state.kdist, "kdist"), state.stats)
 
 
 def _improving(entries: DataFrame, firm: DataFrame) -> DataFrame:
@@ -219,6 +240,7 @@ def apply_sequential(state: KwsState, updates: list[tuple[str, int, int]], label
             state, _ = insert(state, src, dst, {v: labels[v] for v in (src, dst) if v in labels})
         else:
             state, _ = delete(state, src, dst)
+        state = compact(state)
     return state, deltas.diff(first.answers(), state.answers(), ["root"])
 
 
