@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
@@ -24,26 +25,53 @@ def shared_dir(spark: SparkSession) -> str:
     return at
 
 
-def cut(df: DataFrame, name: str = "cut") -> DataFrame:
-    """Writes df as Parquet into the shared folder and reads it back.
+#: Results of at most this many rows are held by the driver and travel with the plans that use them.
+LOCAL_ROWS = 10_000
+#: Sizes last seen under a name: after a large one the next is written without trying.
+_seen: dict[str, int] = {}
 
-    The next round's plan starts at a scan with exact sizes, from which Spark chooses broadcast
-    or shuffled joins, and lost executors can't force earlier rounds to run again.
+
+def cut(df: DataFrame, name: str = "cut", small: bool = True) -> DataFrame:
+    """cut_counted() without the count."""
+    return cut_counted(df, name, small)[0]
+
+
+def cut_counted(df: DataFrame, name: str = "cut", small: bool = True) -> tuple[DataFrame, int]:
+    """df without its lineage, and its number of rows.
+
+    Results of up to LOCAL_ROWS rows become local relations: planning and joining them costs next
+    to nothing, which is what the many small rounds of an update need. A larger result is written
+    as Parquet into the shared folder and read back, so the next round's plan starts at a scan
+    with exact sizes and lost executors can't force earlier rounds to run again. Callers that
+    expect a large result pass small=False.
     """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    if small and _seen.get(name, 0) <= LOCAL_ROWS:
+        rows = df.limit(LOCAL_ROWS + 1).toArrow()
+        _seen[name] = rows.num_rows
+        if rows.num_rows <= LOCAL_ROWS:
+            return _local(df, rows), rows.num_rows
+    path = f"{shared_dir(df.sparkSession).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    counted = Observation()
+    df.observe(counted, F.count(F.lit(1)).alias("n")).write.parquet(path)
+    _seen[name] = counted.get["n"]
+    return df.sparkSession.read.schema(df.schema).parquet(path), _seen[name]
 
 
-def cut_counted(df: DataFrame, name: str = "cut") -> tuple[DataFrame, int]:
-    """cut(), and the number of rows, which the writing job counts on its way."""
-    seen = Observation()
-    out = cut(df.observe(seen, F.count(F.lit(1)).alias("n")), name)
-    return out, seen.get["n"]
+def _local(like: DataFrame, rows: pa.Table) -> DataFrame:
+    out = like.sparkSession.createDataFrame(rows, schema=like.schema)
+    out._held_rows = rows
+    return out
 
 
 def union_all(frames: list[DataFrame]) -> DataFrame:
+    """The union by name. Local relations that are small together become one, so that a long loop's
+    union doesn't fall into many tiny tasks."""
+    held = [getattr(f, "_held_rows", None) for f in frames]
+    small = [h for h in held if h is not None]
+    if len(small) > 1 and sum(h.num_rows for h in small) <= LOCAL_ROWS:
+        first = next(f for f, h in zip(frames, held) if h is not None)
+        merged = _local(first, pa.concat_tables([h.select(small[0].column_names).cast(small[0].schema) for h in small]))
+        frames = [merged] + [f for f, h in zip(frames, held) if h is None]
     out = frames[0]
     for f in frames[1:]:
         out = out.unionByName(f)
