@@ -40,6 +40,8 @@ BLOCKS = 3
 HASH_SEED = 42
 #: Anchors with more rows than this are searched by setting reached fingerprints aside.
 CROWDED = 256
+#: Fingerprints that hold more than one part in so many of all rows are joined by broadcast.
+HOT_PARTS = 1000
 
 
 def fingerprint(text: str | None, words: int = SHINGLE_WORDS) -> int:
@@ -229,13 +231,21 @@ def links(distinct_fps: DataFrame, differ: int = MAX_DIFFERENT, blocks: int = BL
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """One row for each document: doc_id, fingerprint (16 hexadecimal digits), component_id."""
     fps = written(fingerprints(docs), "fingerprints")
-    per = fps.groupBy("fp").agg(F.min("doc_id").alias("first_id"))
+    per = fps.groupBy("fp").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("copies"))
     linked = components(links(per))
     member = linked.join(per, F.col("node") == F.col("fp"))
     least = member.groupBy("label").agg(F.min("first_id").alias("least_id"))
     of_node = linked.join(least, "label").select(F.col("node").alias("fp"), "least_id")
-    classes = per.join(of_node, "fp", "left").select("fp", F.coalesce("least_id", "first_id").alias("component_id"))
-    return fps.join(classes, "fp").select(
+    classes = per.join(of_node, "fp", "left").select("fp", "copies", F.coalesce("least_id", "first_id").alias("component_id"))
+    classes = written(classes, "fingerprint-classes")
+    # A fingerprint with over a thousandth of all rows is one of less than a thousand: those are
+    # broadcast, so that the rows of a large group of copies stay where they are.
+    total = classes.agg(F.sum("copies")).first()[0] or 0
+    common = F.broadcast(classes.where(F.col("copies") * HOT_PARTS > total).drop("copies"))
+    rare = classes.where(F.col("copies") * HOT_PARTS <= total).drop("copies")
+    hot = fps.join(common, "fp")
+    rest = fps.join(common.select("fp"), "fp", "left_anti").join(rare, "fp")
+    return hot.unionByName(rest).select(
         "doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
     )
 
