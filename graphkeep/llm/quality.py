@@ -137,6 +137,8 @@ def train(examples: list[tuple[np.ndarray, np.ndarray, int]], epochs: int = 8, b
     examples = [e for e in examples if len(e[1])]
     if examples:
         net.prior = float(np.mean([e[2] for e in examples]))
+    else:
+        net.p["out"][:] = 0
     g = np.random.default_rng(seed)
     moments = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in net.p.items()}
     epochs = max(epochs, -(-MIN_STEPS * batch // max(len(examples), 1)))
