@@ -1,7 +1,7 @@
 """Toxicity: votes of the nearest labelled examples by exact TF-IDF cosine.
 
 Terms are words and word beginnings; the vocabulary keeps those that labelled examples tie to the
-label. The examples' vectors lie in an inverted index of blocks of 64 examples; every term keeps
+label. The examples' vectors lie in an inverted index of blocks of 256 examples; every term keeps
 its largest weight in each block. A query bounds all blocks from these maxima, visits them from
 the highest bound down and stops where no bound reaches the k-th best cosine, so the k nearest
 are exact. Neighbours vote with weights that fall with distance; a monotone curve, fitted to the
@@ -34,13 +34,15 @@ MAX_EXAMPLES = 2000
 VOCABULARY = 512
 PREFIXES = range(4, 9)
 NEIGHBOURS = 15
-BLOCK = 64
+BLOCK = 256
 EVIDENCE = 3
 #: All words together count as one more term, so that the terms' density in a text matters.
 REST_IDF = 0.5
 THRESHOLD = 0.3
-#: A term joins the vocabulary only above this chi-square, with one degree of freedom.
+#: A term joins the vocabulary only above this chi-square (one degree of freedom), and above this
+#: share of the examples, so that a larger sample doesn't let weaker terms in.
 LEAST_CHI2 = 25.0
+LEAST_SHARE = 0.0125
 WORD = re.compile(r"\w+")
 CACHE = 200_000
 
@@ -63,7 +65,7 @@ def vocabulary(examples: list[tuple[str, int]], size: int = VOCABULARY) -> list[
         if a + b >= 5 and a * n[0] > b * n[1]:
             c, d = n[1] - a, n[0] - b
             chi2 = total * (a * d - b * c) ** 2 / max((a + b) * (c + d) * n[1] * n[0], 1)
-            if chi2 > LEAST_CHI2:
+            if chi2 > max(LEAST_CHI2, LEAST_SHARE * total):
                 scored.append((-chi2, term))
     kept: list[str] = []
     for _, term in sorted(scored):
