@@ -15,7 +15,6 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -27,6 +26,8 @@ from graphkeep.plans.iterate import MAX_ROUNDS, cut, cut_counted, union_all
 
 #: Rows (nodes and edges) that a sequential search takes in one task at most.
 KERNEL_ROWS = 4_000_000
+#: Calls that the groups of a kernel are dealt to.
+BINS = 128
 #: Distance between neighbouring ranks of a fresh numbering.
 RANK_STEP = 1 << 20
 
@@ -74,16 +75,21 @@ def weak_components(nodes: DataFrame, edges: DataFrame) -> DataFrame:
 
 
 def _kernel(grouped_edges: DataFrame, grouped_nodes: DataFrame, key: str) -> DataFrame:
-    """(key, id, comp, pos) by one sequential search a group."""
+    """(key, id, comp, pos) by sequential searches of groups that share no node.
+
+    A call of Python costs more than the search of a small group, so groups are dealt to BINS calls;
+    pos then orders the components of a group, but doesn't count them.
+    """
 
     def run(keys: tuple, edges: pd.DataFrame, nodes: pd.DataFrame) -> pd.DataFrame:
         found = components_of(edges["src"].to_numpy(), edges["dst"].to_numpy(), nodes["id"].to_numpy())
-        found.insert(0, key, np.int64(keys[0]))
-        return found
+        return nodes[[key, "id"]].merge(found, on="id")
 
-    a = grouped_edges.select(F.col(key).cast("bigint").alias(key), "src", "dst")
-    b = grouped_nodes.select(F.col(key).cast("bigint").alias(key), "id")
-    return a.groupBy(key).cogroup(b.groupBy(key)).applyInPandas(run, f"{key} long, id long, comp long, pos long")
+    group = F.col(key).cast("bigint").alias(key)
+    of = F.pmod(F.xxhash64(key), F.lit(BINS).cast("bigint"))
+    a = grouped_edges.select(group, "src", "dst").withColumn("bin", of)
+    b = grouped_nodes.select(group, "id").withColumn("bin", of)
+    return a.groupBy("bin").cogroup(b.groupBy("bin")).applyInPandas(run, f"{key} long, id long, comp long, pos long")
 
 
 def lowlink(graph: Graph, split: bool = False) -> tuple[DataFrame, DataFrame]:
@@ -300,7 +306,8 @@ def apply(state: SccState, delta: Delta) -> tuple[SccState, DataFrame]:
         merged = cut(_kernel(inside, area.select(F.col("w").alias("g"), F.col("comp").alias("id")), "g"), "scc-merged")
         # Each window's slots go to its new components in order; surplus slots retire.
         slots = area.select(F.col("w").alias("g"), "rank", (F.row_number().over(Window.partitionBy("w").orderBy("rank")) - 1).alias("pos"))
-        heads = merged.where("id = comp").select("g", "comp", "pos").join(slots, ["g", "pos"]).select("comp", "rank")
+        place = (F.row_number().over(Window.partitionBy("g").orderBy("pos")) - 1).alias("pos")
+        heads = merged.where("id = comp").select("g", "comp", place).join(slots, ["g", "pos"]).select("comp", "rank")
         rank2 = cut(rank1.join(area.select("comp"), "comp", "left_anti").unionByName(heads), "q-rank")
         rename = merged.where("id <> comp").select(F.col("id").alias("was"), F.col("comp").alias("now"))
         rename, n_rename = cut_counted(rename, "scc-rename")
