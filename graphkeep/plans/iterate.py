@@ -58,6 +58,8 @@ def cut_counted(df: DataFrame, name: str = "cut", small: bool = True) -> tuple[D
 
 
 def _local(like: DataFrame, rows: pa.Table) -> DataFrame:
+    # createDataFrame() loses rows of a table whose first chunks are empty, so there is one chunk.
+    rows = rows.combine_chunks()
     out = like.sparkSession.createDataFrame(rows, schema=like.schema)
     out._held_rows = rows
     return out

@@ -13,6 +13,7 @@ from graphkeep.functions import measure, querygen, reduce, sqlfn
 from graphkeep.functions.regex import parse
 from graphkeep.model import Delta, Graph, delta_of, edges_of, vertices_of
 from graphkeep.operators import joins, kws, rpq, scc
+from graphkeep.plans.iterate import cut, union_all
 from graphkeep.sources import encode, files, synthetic, update_log
 from graphkeep.sources.store import GraphStore, StateStore
 from graphkeep.streaming import maintain as streaming
@@ -179,6 +180,13 @@ def test_determinism_across_partitions(spark, graph, listed):
         assert listed(kws.batch(g, q).kdist) == want
 
 
+def test_unions_of_held_rows_keep_all(spark, listed):
+    df = spark.createDataFrame([(5, 1)], "x long, y int")
+    empty, one = cut(df.where("x > 9")), cut(df)
+    assert listed(union_all([empty, empty, one, empty])) == [(5, 1)]
+    assert listed(union_all([empty, df, empty, one])) == [(5, 1), (5, 1)]
+
+
 def test_full_diff_and_kernel(spark, listed):
     a = spark.createDataFrame([(1, 1), (2, 2)], "k long, x long")
     b = spark.createDataFrame([(2, 3), (3, 3)], "k long, x long")
