@@ -12,6 +12,10 @@ Only distinct fingerprints are compared. An anchor emits edges that connect what
 connect, not all pairs: in crowded anchors every fingerprint that is reached is set aside at
 once, which makes a large group of near copies cheap. Components come from label propagation.
 
+keep_first asks for more than near fingerprints: it also links texts whose sets of five-word
+shingles have a Jaccard similarity of 0.8 or more. Candidates are texts that agree in a band of
+MinHash values; only those that fingerprints haven't linked already are compared, exactly.
+
 Defined results: a null text counts as empty; a text without words has fingerprint zero and is
 linked like any other; of fewer words than a shingle the whole sequence is the shingle; rows
 with a null doc_id take part, and a component of such rows alone has a null id; repeated rows
@@ -25,6 +29,7 @@ from collections.abc import Iterator
 from functools import cache
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -42,21 +47,41 @@ HASH_SEED = 42
 CROWDED = 256
 #: Fingerprints that hold more than one part in so many of all rows are joined by broadcast.
 HOT_PARTS = 1000
+#: What keep_first links besides near fingerprints: sets of shingles of so many words, so similar.
+COPY_WORDS = 5
+COPY_JACCARD = 0.8
+#: Bands and MinHash values in each: a pair at similarity 0.8 agrees in none with odds of 2 in a million.
+BANDS, BAND_ROWS = 25, 4
+#: Shingles that one side of a cell holds; candidates that have more are dealt to more cells.
+CELL_SHINGLES = 1_000_000
+_ODD, _ADD = np.random.default_rng(HASH_SEED).integers(0, 2**64, (2, BANDS * BAND_ROWS), np.uint64) | np.uint64(1)
 
 
-def fingerprint(text: str | None, words: int = SHINGLE_WORDS) -> int:
-    """The 64-bit SimHash of whole text: ASCII letters lower-cased, words split at ASCII white space."""
-    w = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not w:
-        return 0
+def split_words(text: str | None) -> list[bytes]:
+    """ASCII letters lower-cased, split at ASCII white space."""
+    return (text or "").encode("utf-8", "surrogatepass").lower().split()
+
+
+def shingle_hashes(w: list[bytes], words: int) -> np.ndarray:
+    """A hash of each run of so many words; of fewer words, of all of them."""
     joined, digest = b" ".join(w), xxhash.xxh64_intdigest
     if len(w) <= words:
-        return digest(joined, HASH_SEED)
+        return np.array([digest(joined, HASH_SEED)] if w else [], np.uint64)
     ends = list(itertools.accumulate([len(x) + 1 for x in w]))
     starts = [0, *ends]
-    hashes = np.fromiter(
+    return np.fromiter(
         (digest(joined[a : b - 1], HASH_SEED) for a, b in zip(starts, ends[words - 1 :])), np.uint64, len(w) - words + 1
     )
+
+
+def fingerprint(text: str | None, words: int = SHINGLE_WORDS) -> int:
+    """The 64-bit SimHash of whole text: ASCII letters lower-cased, words split at ASCII white space."""
+    w = split_words(text)
+    if not w:
+        return 0
+    if len(w) <= words:
+        return xxhash.xxh64_intdigest(b" ".join(w), HASH_SEED)
+    hashes = shingle_hashes(w, words)
     total = np.zeros(BITS, np.int64)
     for at in range(0, len(hashes), 1 << 14):
         part = hashes[at : at + (1 << 14)]
@@ -250,9 +275,106 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     )
 
 
+def band_keys(hashes: np.ndarray) -> np.ndarray:
+    """A key for each band of a set's MinHash values, the band's number mixed in; none of an empty set."""
+    if not len(hashes):
+        return np.zeros(0, np.int64)
+    least = np.full(BANDS * BAND_ROWS, 2**64 - 1, np.uint64)
+    for at in range(0, len(hashes), 4096):
+        least = np.minimum(least, (_ODD[:, None] * hashes[None, at : at + 4096] + _ADD[:, None]).min(axis=1))
+    key = np.arange(1, BANDS + 1, dtype=np.uint64)
+    for column in least.reshape(BANDS, BAND_ROWS).T:
+        key = (key ^ (column >> np.uint64(29))) * np.uint64(0x9E3779B97F4A7C15) + column
+    return key.view(np.int64)
+
+
+def sketches(docs: DataFrame) -> DataFrame:
+    """(doc_id, fp, whole, size, bands) of every row: fingerprint, hash of all words, five-word shingles, band keys."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            fps, wholes, sizes, bands = [], [], [], []
+            for text in batch.column(1).to_pylist():
+                w = split_words(text)
+                h = np.unique(shingle_hashes(w, COPY_WORDS))
+                fps.append(fingerprint(text))
+                wholes.append(xxhash.xxh3_128_hexdigest(b" ".join(w)))
+                sizes.append(len(h))
+                bands.append(band_keys(h))
+            columns = [batch.column(0), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(wholes, pa.string())]
+            columns += [pa.array(sizes, pa.int64()), pa.array(bands, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "fp", "whole", "size", "bands"])
+
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, fp long, whole string, size long, bands array<long>")
+
+
+def _shingle_sets(docs: DataFrame) -> DataFrame:
+    """(whole, shingles) of every row: the sorted hashes of its five-word shingles."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            words = [split_words(t) for t in batch.column(0).to_pylist()]
+            wholes = pa.array([xxhash.xxh3_128_hexdigest(b" ".join(w)) for w in words], pa.string())
+            sets = [np.unique(shingle_hashes(w, COPY_WORDS)).view(np.int64) for w in words]
+            yield pa.RecordBatch.from_arrays([wholes, pa.array(sets, pa.list_(pa.int64()))], names=["whole", "shingles"])
+
+    return docs.select("text").mapInArrow(run, "whole string, shingles array<long>")
+
+
+def similar_groups(labels: np.ndarray, sets: list[np.ndarray], least: float = COPY_JACCARD) -> list[tuple[int, int]]:
+    """Edges between labels of which sets with that Jaccard similarity exist; what they connect is
+    what all such pairs connect. Whatever shares a pivot's label by then isn't compared with it."""
+    names, at = np.unique(labels, return_inverse=True)
+    group, edges = np.arange(len(names)), []
+    size = np.array([len(x) for x in sets])
+    for i in range(len(sets) - 1):
+        other = np.flatnonzero(group[at[i + 1 :]] != group[at[i]]) + i + 1
+        fits = np.minimum(size[other], size[i]) >= least * np.maximum(size[other], size[i])
+        for j in other[fits].tolist():
+            if group[at[j]] == group[at[i]]:
+                continue
+            both = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
+            if both >= least * (size[i] + size[j] - both):
+                edges.append((int(names[at[i]]), int(names[at[j]])))
+                group[group == group[at[j]]] = group[at[i]]
+    return edges
+
+
+def _similar_in_cell(cell: pd.DataFrame) -> pd.DataFrame:
+    return pd.DataFrame(similar_groups(cell["label"].to_numpy(), cell["shingles"].tolist()), columns=["a", "b"]).astype("int64")
+
+
+def similar_labels(docs: DataFrame, members: DataFrame) -> DataFrame:
+    """Edges (a, b) of labels that similar texts connect. members: (whole, rep_id, size, bands, label), a row for each text."""
+    dealt = members.select("whole", "rep_id", "size", "label", F.explode("bands").alias("band"))
+    mixed = dealt.groupBy("band").agg(
+        F.min("label").alias("lo"), F.max("label").alias("hi"), F.ceil(F.sum("size") / CELL_SHINGLES).alias("slices")
+    ).where("lo <> hi")
+    own = F.pmod(F.xxhash64("whole"), F.col("slices"))
+    meets = F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("slices") - 1))
+    cells = dealt.join(mixed.select("band", "slices"), "band").select("*", own.alias("own"), meets.alias("other"))
+    cells = written(cells.select("whole", "rep_id", "label", "band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j")), "cells")
+    wanted = docs.join(cells.select(F.col("rep_id").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    sets = _shingle_sets(wanted).dropDuplicates(["whole"])
+    found = cells.drop("rep_id").join(sets, "whole").groupBy("band", "i", "j").applyInPandas(_similar_in_cell, "a long, b long")
+    return written(found.distinct(), "similar")
+
+
 def keep_first(docs: DataFrame) -> DataFrame:
-    """docs with one row of each component, that of the smallest doc_id; of rows repeated with one
-    id, one stays. Rows without an id can't be told apart and all stay."""
-    firsts = near_duplicates(docs).where("doc_id = component_id").select(F.col("doc_id").alias("first_id")).distinct()
+    """docs with one row of each group that near fingerprints or similar shingle sets connect, that of
+    the smallest doc_id; of rows repeated with one id, one stays. Rows without an id can't be told
+    apart: all stay, and they connect others by their fingerprints only."""
+    rows = written(sketches(docs), "sketches")
+    per = written(rows.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "fingerprints")
+    linked = components(links(per)).select(F.col("node").alias("fp"), "label")
+    per = written(per.join(linked, "fp", "left").select("fp", "first_id", F.coalesce("label", "fp").alias("label")), "labelled")
+    texts = rows.where("doc_id IS NOT NULL").groupBy("whole").agg(
+        F.min("doc_id").alias("rep_id"), F.first("fp").alias("fp"), F.first("size").alias("size"), F.first("bands").alias("bands")
+    )
+    members = written(texts.join(per.select("fp", "label"), "fp").drop("fp"), "texts")
+    merged = components(similar_labels(docs, members)).select(F.col("node").alias("label"), F.col("label").alias("root"))
+    grouped = per.join(merged, "label", "left").groupBy(F.coalesce("root", "label").alias("root"))
+    firsts = grouped.agg(F.min("first_id").alias("first_id")).where("first_id IS NOT NULL").select("first_id")
     kept = docs.join(firsts, F.col("doc_id") == F.col("first_id"), "left_semi").dropDuplicates(["doc_id"])
     return kept.unionByName(docs.where("doc_id IS NULL"))
