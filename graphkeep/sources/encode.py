@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
@@ -15,8 +14,8 @@ from graphkeep.model import Graph
 #: Fixed codes of the event types in activity graphs.
 EVENT_CODES = {"click": 0, "error": 1, "purchase": 2, "signup": 3, "view": 4}
 SIMILAR = 3
-#: Similarity graphs are for tables that fit into one task's memory; larger ones are refused.
-MAX_VECTORS = 50_000
+#: Vectors in a block of the search for similar ones.
+BLOCK_VECTORS = 8192
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -78,30 +77,39 @@ def trade(spark: SparkSession, sf_dir: str) -> Graph:
     return Graph(vertices, _distinct(edges))
 
 
-def similarity(spark: SparkSession, sf_dir: str, k: int = SIMILAR) -> Graph:
-    """Each vector points to its k nearest by cosine, ties to the smaller id.
+def _nearest_in_cell(k: int):
+    def run(candidates: pd.DataFrame, queries: pd.DataFrame) -> pd.DataFrame:
+        parts = []
+        if len(candidates) and len(queries):
+            ids, own = candidates["vec_id"].to_numpy(np.int64), queries["vec_id"].to_numpy(np.int64)
+            m, q = (np.array(x["embedding"].tolist(), np.float64) for x in (candidates, queries))
+            m, q = (x / np.linalg.norm(x, axis=1, keepdims=True) for x in (m, q))
+            for i in range(len(own)):
+                s = np.where(ids == own[i], -math.inf, np.round(m @ q[i], 12))
+                top = np.lexsort((ids, -s))[:k]
+                top = top[ids[top] != own[i]]
+                parts.append(pd.DataFrame({"src": own[i], "dst": ids[top], "score": s[top]}))
+        return pd.concat(parts) if parts else pd.DataFrame({"src": [], "dst": [], "score": []})
 
-    The matrix of all vectors travels to the tasks, so their number is checked first.
+    return run
+
+
+def similarity(spark: SparkSession, sf_dir: str, k: int = SIMILAR, block_rows: int = BLOCK_VECTORS) -> Graph:
+    """Each vector points to its k nearest by cosine, ties (to 12 decimals) to the smaller id.
+
+    Vectors are dealt by a hash into blocks; each pair of blocks is searched on its own and the
+    nearest of a vector's blocks are merged by rank, so a task holds two blocks at most.
     """
     v = table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label").where("embedding IS NOT NULL")
-    if v.count() > MAX_VECTORS:
-        raise ValueError(f"a similarity graph takes at most {MAX_VECTORS} vectors")
-    rows = v.select("vec_id", "embedding").orderBy("vec_id").collect()
-    ids = np.array([r.vec_id for r in rows], np.int64)
-    m = np.array([r.embedding for r in rows], np.float64)
-    m = m / np.linalg.norm(m, axis=1, keepdims=True) if len(m) else m
-
-    def nearest(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            own = np.searchsorted(ids, b["vec_id"].to_numpy())
-            out = []
-            for i in own.tolist():
-                s = m @ m[i]
-                s[i] = -math.inf
-                out += [(ids[i], ids[j]) for j in np.lexsort((ids, -s))[:k].tolist() if j != i]
-            yield pd.DataFrame(out, columns=["src", "dst"]).astype("int64")
-
-    edges = v.select("vec_id").mapInPandas(nearest, "src long, dst long")
+    blocks = max(1, -(-v.count() // block_rows))
+    own = F.pmod(F.xxhash64("vec_id"), F.lit(blocks).cast("bigint"))
+    every = F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint")))
+    e = v.select("vec_id", "embedding", own.alias("own"))
+    a = e.select("vec_id", "embedding", F.col("own").alias("block"), every.alias("part"))
+    b = e.select("vec_id", "embedding", F.col("own").alias("part"), every.alias("block"))
+    found = a.groupBy("block", "part").cogroup(b.groupBy("block", "part")).applyInPandas(_nearest_in_cell(k), "src long, dst long, score double")
+    rank = F.row_number().over(Window.partitionBy("src").orderBy(F.desc("score"), "dst"))
+    edges = found.withColumn("r", rank).where(F.col("r") <= k)
     return Graph(v.select(F.col("vec_id").alias("id"), F.col("label").cast("string").alias("label")), _distinct(edges))
 
 
