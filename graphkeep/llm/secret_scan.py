@@ -2,7 +2,8 @@
 
 Two first-order character models, one of random strings and one of ordinary identifiers, are
 trained from labelled samples; a long token whose log-likelihood ratio per character exceeds
-the threshold is reported as kind "random" unless it overlaps a pattern's span.
+the threshold is reported as kind "random". Segments between dots are tokens of their own, and of
+a token that touches a pattern's span the pieces outside are scored.
 
 Defined results: a null text counts as empty; an empty text has no spans and the hash of the
 empty string; each row is scanned alone, so null ids, repeated rows and other columns pass through.
@@ -33,7 +34,7 @@ ASSIGN = re.compile(
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 #: A leftmost match of a run of at least 24 is a whole run, so short runs need no match.
 HEX = re.compile(r"[0-9a-f]{24,}")
-TOKEN = re.compile(rf"(?<![{TOKEN_CHARS}.-])[{TOKEN_CHARS}-]{{{MIN_TOKEN},}}(?![{TOKEN_CHARS}-])")
+TOKEN = re.compile(rf"(?<![{TOKEN_CHARS}-])[{TOKEN_CHARS}-]{{{MIN_TOKEN},}}(?![{TOKEN_CHARS}-])")
 
 #: Words of which sample identifiers are made.
 WORDS = (
@@ -104,10 +105,16 @@ def spans(text: str, model: MarkovRatio, threshold: float = THRESHOLD) -> list[t
         else:
             taken.append([s, e])
     for m in TOKEN.finditer(text):
-        if model.score(m[0]) > threshold:
-            before = bisect.bisect_left(taken, [m.end()]) - 1
-            if before < 0 or taken[before][1] <= m.start():
-                found.append((m.start(), 3, m.end()))
+        # What patterns leave of a token is scored by pieces.
+        at, i = m.start(), max(bisect.bisect_right(taken, [m.start()]) - 1, 0)
+        while at < m.end():
+            while i < len(taken) and taken[i][1] <= at:
+                i += 1
+            s, e = taken[i] if i < len(taken) else (m.end(), m.end())
+            stop = min(max(s, at), m.end())
+            if stop - at >= MIN_TOKEN and model.score(text[at:stop]) > threshold:
+                found.append((at, 3, stop))
+            at = max(e, stop)
     return [((*KINDS, "random")[k], s, e) for s, k, e in sorted(found)]
 
 
