@@ -28,8 +28,10 @@ PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 #: Digits joined by single blanks or hyphens, once other separators have been blotted out.
 JOINED_DIGITS = r"[0-9][\x20\x2d0-9]+"
 LOOSE_SEPARATOR = r"(?<![0-9])[\x20-]|[\x20-](?![0-9])"
-#: Country, check digits, then 11 to 30 letters or digits, perhaps in groups of four.
-IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}[A-Z0-9 ]{11,40}(?![A-Za-z0-9])"
+#: Country and check digits of an account number; what follows is tried up to each end of a group.
+IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?=[A-Z0-9\x20]{11})"
+#: Code points that a number in groups takes at most.
+IBAN_REACH = 44
 
 #: Kinds in output order with the score of a confirmed span and words that raise it.
 KINDS = {
@@ -94,6 +96,29 @@ def mod97(code: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), F.length(turned)), F.lit(0), add) == 1
 
 
+def _accounts(text: Column) -> Column:
+    """From each country and check digits the longest number that ends with a group and passes; none inside another."""
+
+    def longest(head: Column) -> Column:
+        near = F.substring(text, (head["start"] + 1).cast("int"), F.lit(IBAN_REACH + 1))
+        run = F.regexp_extract(near, r"^[A-Z0-9\x20]+", 0)
+
+        def passes(end: Column) -> Column:
+            code = F.replace(F.substring(run, F.lit(1), end), F.lit(" "))
+            cut = F.rlike(F.substring(near, end, F.lit(2)), F.lit(r"^[A-Z0-9](?![A-Za-z0-9])"))
+            return cut & F.length(code).between(15, 34) & mod97(code)
+
+        tried = F.sequence(F.lit(15), F.greatest(F.least(F.length(run), F.lit(IBAN_REACH)), F.lit(15)))
+        end = F.coalesce(F.array_max(F.filter(tried, passes)), F.lit(0))
+        return F.struct(head["start"].alias("start"), (head["start"] + end).alias("end"), F.substring(near, F.lit(1), end).alias("value"))
+
+    def apart(kept: Column, s: Column) -> Column:
+        free = (s["end"] > s["start"]) & (s["start"] >= F.coalesce(F.try_element_at(kept, F.lit(-1))["end"], F.lit(0)))
+        return F.when(free, F.concat(kept, F.array(s)).cast(_SPAN)).otherwise(kept)
+
+    return F.aggregate(F.transform(_located(text, IBAN), longest), _none(), apart)
+
+
 def _byte_part(part: Column) -> Column:
     short = F.regexp_replace(part, "^0+(?=[0-9])", "")
     return (F.length(short) <= 3) & (F.substring(short, 1, 3).cast("int") <= 255)
@@ -109,9 +134,6 @@ def _valid(kind: str) -> "callable":
             return F.length(d).between(16, 19) & luhn(d)
         if kind == "phone":
             return F.length(_digits(v)).between(8, 15)
-        if kind == "iban":
-            code = F.replace(v, F.lit(" "))
-            return F.length(code).between(15, 34) & mod97(code)
         return F.lit(True)
 
     return check
@@ -125,7 +147,7 @@ def candidates(text: Column) -> dict[str, Column]:
         "ip": (F.rlike(text, F.lit(r"[0-9]\.[0-9]")), _located(text, IP)),
         "card": (F.rlike(text, F.lit("[0-9](?:[ -]?[0-9]){15}")), _located(blotted, JOINED_DIGITS, text)),
         "phone": (F.contains(text, F.lit("+")), _located(text, PHONE)),
-        "iban": (F.rlike(text, F.lit("[A-Z]{2}[0-9]{2}[A-Z0-9 ]{11}")), _located(text, IBAN)),
+        "iban": (F.rlike(text, F.lit("[A-Z]{2}[0-9]{2}[A-Z0-9 ]{11}")), _accounts(text)),
     }
     return {
         kind: F.when(gate, F.filter(spans, _valid(kind))).otherwise(_none())

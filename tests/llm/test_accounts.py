@@ -1,0 +1,16 @@
+"""Account numbers followed by more capitals and digits."""
+
+from graphkeep.llm import pii
+
+PLAIN, GROUPS = "DE89370400440532013000", "DE89 3704 0044 0532 0130 00"
+
+
+def test_account_numbers_end_where_they_pass(spark):
+    texts = [
+        (f"{PLAIN} BIC COBADEFF", "iban:0:22"), (f"{PLAIN} 100", "iban:0:22"), (f"to {GROUPS} BIC X", "iban:3:30"),
+        (f"{PLAIN} {PLAIN}", "iban:0:22,iban:23:45"), (f"{PLAIN} .", "iban:0:22"), (f"{PLAIN}x", ""), (f"X{PLAIN}", ""),
+        ("GB82WEST12345698765432 REF 7", "iban:0:22"), ("DE88370400440532013000 BIC", ""), (PLAIN, "iban:0:22"),
+    ]
+    df = spark.createDataFrame([(i, t) for i, (t, _) in enumerate(texts)], "doc_id long, text string")
+    got = {r.doc_id: ",".join(x for x in r.spans.split(",") if x.startswith("iban")) for r in pii.report(df).collect()}
+    assert got == {i: want for i, (_, want) in enumerate(texts)}
