@@ -2,16 +2,22 @@
 
 DataFrame functions only. Offsets come from splitting a text by the same pattern that finds the
 matches: the pieces between matches and the matches themselves, laid end to end, are the text.
+Both arrays are bound once for each text, offsets are prefix sums taken in blocks, and contexts
+are ends of the pieces, so the work grows with the text and not with the square of its matches.
 
-Patterns have no repeated groups, since Java's engine recurses into those and a long run of
-digits or labels would overflow its stack; look-arounds give the same matches in linear time.
+Patterns have no unbounded repeated groups, since Java's engine recurses into those and a long
+run of digits or labels would overflow its stack; look-arounds give the same matches in linear
+time. Account numbers have the length that their country's registry entry fixes.
 
 Defined results: a null text counts as empty; an empty text has no spans; rows are neither
-merged nor dropped, so repeated rows and null ids pass through; other columns are kept.
+merged nor dropped, so repeated rows and null ids pass through; other columns are kept; an empty
+table gives an empty result.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -28,8 +34,19 @@ PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 #: Digits joined by single blanks or hyphens, once other separators have been blotted out.
 JOINED_DIGITS = r"[0-9][\x20\x2d0-9]+"
 LOOSE_SEPARATOR = r"(?<![0-9])[\x20-]|[\x20-](?![0-9])"
-#: Country, check digits, then 11 to 30 letters or digits, perhaps in groups of four.
-IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}[A-Z0-9 ]{11,40}(?![A-Za-z0-9])"
+#: Characters of an account number by country, as the public registry lists them.
+IBAN_LENGTHS = {
+    15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH HR LI LV",
+    22: "BG BH CR DE GB GE IE ME RS VA", 23: "AE GI IL IQ OM SO TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG",
+    25: "LY PT ST", 26: "IS TR", 27: "BI DJ FR GR IT MC MR SM", 28: "AL AZ BY CY DO GT HU LB NI PL SV",
+    29: "BR EG PS QA UA", 30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+}
+#: Country, check digits, then letters or digits up to the country's length, perhaps with single blanks between.
+IBAN = (
+    r"(?<![A-Za-z0-9])(?:"
+    + "|".join(rf"(?:{'|'.join(c.split())})[0-9]{{2}}(?:\x20?[A-Z0-9]){{{n - 4}}}" for n, c in IBAN_LENGTHS.items())
+    + r")(?![A-Za-z0-9])"
+)
 
 #: Kinds in output order with the score of a confirmed span and words that raise it.
 KINDS = {
@@ -42,30 +59,77 @@ KINDS = {
 CONTEXT_CHARS = 40
 CONTEXT_BONUS = 0.15
 
-_SPAN = "array<struct<start:bigint,end:bigint,value:string>>"
+#: Prefix sums are taken in blocks of so many.
+SUM_BLOCK = 64
+
+_SPAN = "array<struct<start:bigint,end:bigint,value:string,score:double>>"
 
 
 def _none() -> Column:
     return F.array().cast(_SPAN)
 
 
-def _located(text: Column, pattern: str, value_from: Column | None = None) -> Column:
-    """All matches with code-point offsets. value_from: a text of equal length to cut values from."""
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    gaps = F.split(text, pattern, -1)
-    start = F.struct(F.lit(0).cast("bigint").alias("at"), _none().alias("spans"))
+def _let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body of a value that is computed once, however often and in whatever loop body names it."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def _sums(numbers: Column) -> Column:
+    """Running sums of a short array."""
+    start = F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast("array<bigint>").alias("sums"))
+
+    def add(state: Column, n: Column) -> Column:
+        at = state["at"] + n
+        return F.struct(at.alias("at"), F.concat(state["sums"], F.array(at)).alias("sums"))
+
+    return F.aggregate(numbers, start, add)["sums"]
+
+
+def prefix_sums(numbers: Column) -> Column:
+    """Running sums of an array of any length: within blocks, then each block raised by those before it."""
+
+    def raised(blocks: Column) -> Column:
+        before = _let(_sums(F.transform(blocks, lambda b: F.element_at(b, -1))), lambda t: F.concat(F.array(F.lit(0).cast("bigint")), F.slice(t, 1, F.size(t) - 1)))
+        return F.flatten(F.zip_with(blocks, before, lambda b, base: F.transform(b, lambda x: x + base)))
+
+    def summed(n: Column) -> Column:
+        count = F.floor((F.size(n) - 1) / SUM_BLOCK).cast("int")
+        blocks = F.transform(F.sequence(F.lit(0), count), lambda i: _sums(F.slice(n, i * SUM_BLOCK + 1, F.lit(SUM_BLOCK))))
+        return F.when(F.size(n) > 0, _let(blocks, raised)).otherwise(F.array().cast("array<bigint>"))
+
+    return _let(numbers, summed)
 
-    def step(state: Column, i: Column) -> Column:
-        m = F.element_at(found, i)
-        begin = state["at"] + F.length(F.element_at(gaps, i))
-        end = begin + F.length(m)
-        value = m if value_from is None else F.substring(value_from, (begin + 1).cast("int"), F.length(m))
-        one = F.struct(begin.alias("start"), end.alias("end"), value.alias("value"))
-        return F.struct(end.alias("at"), F.concat(state["spans"], F.array(one)).cast(_SPAN).alias("spans"))
 
-    return F.when(
-        F.size(found) > 0, F.aggregate(F.sequence(F.lit(1), F.size(found)), start, step)["spans"]
-    ).otherwise(_none())
+def _finder(pattern: str, kind: str) -> Callable[[Column], Column]:
+    """From a text to the kind's confirmed matches with code-point offsets and scores."""
+    base, words = KINDS[kind]
+    named = F.lit(rf"\b(?:{'|'.join(words)})")
+
+    def spans(found: Column, gaps: Column) -> Column:
+        length = F.zip_with(F.slice(gaps, 1, F.size(found)), found, lambda g, m: (F.length(g) + F.length(m)).cast("bigint"))
+
+        def span(i: Column, ends: Column) -> Column:
+            m, end = F.element_at(found, i), F.element_at(ends, i)
+            left = F.substring(F.element_at(gaps, i), -CONTEXT_CHARS, CONTEXT_CHARS)
+            right = F.substring(F.element_at(gaps, i + 1), 1, CONTEXT_CHARS)
+            bonus = F.when(F.rlike(F.lower(F.concat_ws(" ", left, right)), named), CONTEXT_BONUS).otherwise(0.0)
+            return F.struct(
+                (end - F.length(m)).cast("bigint").alias("start"), end.alias("end"), m.alias("value"),
+                F.least(F.lit(1.0), F.lit(base) + bonus).alias("score"),
+            )
+
+        confirmed = F.filter(F.sequence(F.lit(1), F.size(found)), lambda i: _valid(kind)(F.element_at(found, i)))
+        some = F.when(
+            F.size(found) > 0,
+            _let(confirmed, lambda at: F.when(F.size(at) > 0, _let(prefix_sums(length), lambda ends: F.transform(at, lambda i: span(i, ends))))),
+        )
+        return F.coalesce(some.cast(_SPAN), _none())
+
+    def located(text: Column) -> Column:
+        found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+        return _let(found, lambda m: F.when(F.size(m) > 0, _let(F.split(text, pattern, -1), lambda g: spans(m, g))).otherwise(_none()))
+
+    return located
 
 
 def _digits(value: Column) -> Column:
@@ -99,19 +163,16 @@ def _byte_part(part: Column) -> Column:
     return (F.length(short) <= 3) & (F.substring(short, 1, 3).cast("int") <= 255)
 
 
-def _valid(kind: str) -> "callable":
-    def check(span: Column) -> Column:
-        v = span["value"]
+def _valid(kind: str) -> Callable[[Column], Column]:
+    def check(v: Column) -> Column:
         if kind == "ip":
             return F.forall(F.split(v, r"\."), _byte_part)
         if kind == "card":
-            d = _digits(v)
-            return F.length(d).between(16, 19) & luhn(d)
+            return _let(_digits(v), lambda d: F.length(d).between(16, 19) & luhn(d))
         if kind == "phone":
             return F.length(_digits(v)).between(8, 15)
         if kind == "iban":
-            code = F.replace(v, F.lit(" "))
-            return F.length(code).between(15, 34) & mod97(code)
+            return mod97(F.replace(v, F.lit(" ")))
         return F.lit(True)
 
     return check
@@ -121,52 +182,28 @@ def candidates(text: Column) -> dict[str, Column]:
     """By kind, all confirmed spans of a text. Cheap tests keep most texts away from the patterns."""
     blotted = F.regexp_replace(text, LOOSE_SEPARATOR, "\u0001")
     proposed = {
-        "email": (F.contains(text, F.lit("@")), _located(text, EMAIL)),
-        "ip": (F.rlike(text, F.lit(r"[0-9]\.[0-9]")), _located(text, IP)),
-        "card": (F.rlike(text, F.lit("[0-9](?:[ -]?[0-9]){15}")), _located(blotted, JOINED_DIGITS, text)),
-        "phone": (F.contains(text, F.lit("+")), _located(text, PHONE)),
-        "iban": (F.rlike(text, F.lit("[A-Z]{2}[0-9]{2}[A-Z0-9 ]{11}")), _located(text, IBAN)),
+        "email": (F.contains(text, F.lit("@")), text, EMAIL),
+        "ip": (F.rlike(text, F.lit(r"[0-9]\.[0-9]")), text, IP),
+        "card": (F.rlike(text, F.lit("[0-9](?:[ -]?[0-9]){15}")), blotted, JOINED_DIGITS),
+        "phone": (F.contains(text, F.lit("+")), text, PHONE),
+        "iban": (F.rlike(text, F.lit("[A-Z]{2}[0-9]{2}")), text, IBAN),
     }
     return {
-        kind: F.when(gate, F.filter(spans, _valid(kind))).otherwise(_none())
-        for kind, (gate, spans) in proposed.items()
+        kind: F.when(gate, _let(where, _finder(pattern, kind))).otherwise(_none())
+        for kind, (gate, where, pattern) in proposed.items()
     }
 
 
-def _scorer(whole: Column, base: float, words: list[str]):
-    def score(s: Column) -> Column:
-        lo = F.greatest(s["start"] - CONTEXT_CHARS, F.lit(0))
-        near = F.lower(
-            F.concat(
-                F.substring(whole, (lo + 1).cast("int"), (s["start"] - lo).cast("int")),
-                F.lit(" "),
-                F.substring(whole, (s["end"] + 1).cast("int"), F.lit(CONTEXT_CHARS)),
-            )
-        )
-        bonus = F.when(F.rlike(near, F.lit(rf"\b(?:{'|'.join(words)})")), CONTEXT_BONUS).otherwise(0.0)
-        return F.struct(
-            s["start"].alias("start"),
-            s["end"].alias("end"),
-            s["value"].alias("value"),
-            F.least(F.lit(1.0), F.lit(base) + bonus).alias("score"),
-        )
-
-    return score
-
-
 def find(df: DataFrame, text: str = "text", prefix: str = "") -> DataFrame:
     """Adds an array column per kind (email, ip, card, phone, iban), each of
     (start, end, value, score); start and end count code points, end is exclusive.
 
-    The score is the kind's own, raised if one of its words stands within 40 characters
-    before the span or 40 after it. Columns of df that clash with an output name are replaced.
+    The score is the kind's own, raised if one of its words stands within 40 characters before
+    the span or 40 after it; what else the kind's pattern matches ends that context. Columns of
+    df that clash with an output name are replaced.
     """
     whole = F.coalesce(F.col(text), F.lit(""))
-    out = df.withColumns({f"{prefix}{k}": v for k, v in candidates(whole).items()})
-    scored = {
-        f"{prefix}{kind}": F.transform(F.col(f"{prefix}{kind}"), _scorer(whole, *KINDS[kind])) for kind in KINDS
-    }
-    return out.withColumns(scored)
+    return df.withColumns({f"{prefix}{k}": v for k, v in candidates(whole).items()})
 
 
 def _tagged(kind: str):

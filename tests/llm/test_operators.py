@@ -76,6 +76,47 @@ def test_pii_scores(spark):
     assert first.spans == "iban:16:43"
 
 
+def test_account_numbers_end_where_their_country_says(spark):
+    whole = "DE89370400440532013000"
+    texts = [f"{whole} BIC COBADEFF", f"{whole} 100", f"{whole} AND", f"{whole} (x)", "DE89 3704 0044 0532 0130 00 00 BIC", f"{whole}0", "XX89370400440532013000", "NO9386011117947,BE68539007547034"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = [r.spans for r in pii.report(df).orderBy("doc_id").collect()]
+    assert got == ["iban:0:22"] * 4 + ["iban:0:27", "", "", "iban:0:15,iban:16:32"]
+
+
+def test_pii_context_ends_at_other_matches(spark):
+    far = "x" * 60
+    texts = [f"mail a@b.cd {far} e@f.gh", f"a@mail.cd {far} e@f.gh"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = pii.find(df).orderBy("doc_id").collect()
+    assert [[round(s.score, 2) for s in r.email] for r in got] == [[0.95, 0.8], [0.8, 0.8]]
+
+
+def test_pii_time_grows_with_the_matches(spark):
+    import time
+
+    def seconds(n):
+        text = " ".join(f"user{i}@host.example 10.0.0.{i % 300}" for i in range(n))
+        start = time.time()
+        row = pii.report(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+        assert row.n_email == n
+        ends = [int(x.split(":")[2]) for x in row.spans.split(",") if x.startswith("email")]
+        assert ends == [m.end() for m in re.finditer(r"\S+@\S+", text)]
+        return time.time() - start
+
+    few, many = min(seconds(400) for _ in range(2)), seconds(50000)
+    assert many < few + 30
+
+
+def test_pii_on_awkward_rows(spark, awkward):
+    rows = pii.report(awkward).collect()
+    assert len(rows) == awkward.count() and {r.spans for r in rows} == {""}
+    assert pii.report(awkward.limit(0)).collect() == []
+    clash = spark.createDataFrame([(None, "a@b.cd", "mine"), (None, "a@b.cd", "mine")], "doc_id long, text string, email string")
+    assert [[s.value for s in r.email] for r in pii.find(clash).collect()] == [["a@b.cd"]] * 2
+    assert pii.find(clash, prefix="p_").columns == ["doc_id", "text", "email", "p_email", "p_ip", "p_card", "p_phone", "p_iban"]
+
+
 # --- secrets
 
 
@@ -211,18 +252,59 @@ def test_toxicity_on_held_out_rows(spark):
     assert share_right(got, {r.doc_id: bool(r.toxic) for r in labels.collect()}) >= 0.9
 
 
-def test_block_max_search_is_exact():
+def sparse(v):
+    terms = np.array(sorted(v), np.int64)
+    w = np.array([v[t] for t in terms.tolist()], float)
+    return terms, w / np.sqrt(w @ w)
+
+
+@pytest.mark.parametrize("block", [4, 32, 1000])
+def test_block_max_search_is_exact(block):
     rnd = random.Random(5)
-    vectors = []
-    for _ in range(700):
-        v = {t: rnd.random() for t in rnd.sample(range(40), rnd.randint(1, 6))}
-        n = sum(x * x for x in v.values()) ** 0.5
-        vectors.append({t: x / n for t, x in v.items()})
-    index = toxicity.BlockMaxIndex(vectors, list(range(1000, 1700)), 40)
-    for q in vectors[:60]:
-        at, cos = index.nearest(q, 9)
-        every = sorted(((-round(sum(w * v.get(t, 0) for t, w in q.items()), 12), 1000 + i) for i, v in enumerate(vectors)))
-        assert [(-c, i) for c, i in zip(cos.tolist(), index.ids[at].tolist())] == every[:9]
+    vectors = [sparse({min(int(rnd.expovariate(0.1)), 60): rnd.random() for _ in range(rnd.randint(1, 9))}) for _ in range(700)]
+    vectors[300:340] = [vectors[0]] * 40
+    index = toxicity.BlockMaxIndex(vectors, list(range(1000, 1700)), 61, block)
+    assert 0 < (index.common >= 0).sum() < 61
+    full = np.zeros((700, 61))
+    for i, (t, w) in enumerate(vectors):
+        full[i, t] = w
+    for (at, cos), q in zip(index.nearest(vectors[:90], 9), full):
+        every = sorted((-round(float(c), 12), 1000 + i) for i, c in enumerate(full @ q) if c > 0)[:9]
+        assert [(round(-c, 9), i) for c, i in zip(cos.tolist(), index.ids[at].tolist())] == [(round(c, 9), i) for c, i in every]
+    if block == 32:
+        assert index.scored < 0.8 * 90 * index.blocks  # bounds spare blocks
+
+
+def test_nearest_examples_equal_brute_force_on_documents(spark):
+    """Cosines over all words of all examples: nobody that shares a word stays without neighbours."""
+    sf = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = toxicity.fit(docs, labels, "toxic", quality.held_out("doc_id", 4, 2))
+    toxic = {r.doc_id: r.toxic for r in labels.collect() if zlib.crc32(str(r.doc_id).encode()) % 4 != 2}
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    examples = {i: toxicity.counts(texts[i]) for i in toxic if i in texts}
+    words = sorted({w for c in examples.values() for w in c})
+    assert len(words) == len(model.terms) > 10000
+    n, ones = len(examples), sum(toxic[i] for i in examples)
+    worth = {}
+    for w in words:
+        a = sum(toxic[i] for i, c in examples.items() if w in c)
+        b = sum(1 - toxic[i] for i, c in examples.items() if w in c) if a else sum(w in c for c in examples.values())
+        r = (a * (n - ones) - b * ones) / max((a + b) * (n - a - b) * ones * (n - ones), 1) ** 0.5
+        r *= (a + b) / (a + b + 2)
+        worth[w] = (np.log((1 + n) / (1 + a + b)) + 1) * (0.02 + max(r - 2 / n**0.5, 0))
+    vector = lambda c: {w: (1 + np.log(m)) * worth[w] for w, m in c.items() if w in worth}
+    unit = lambda v: {w: x / sum(y * y for y in v.values()) ** 0.5 for w, x in v.items()}
+    own = {i: unit(vector(c)) for i, c in examples.items()}
+    some = sorted(texts)[::17]
+    got = model.scores([texts[i] for i in some])
+    assert len(got) == len(some)
+    for i, (_, evidence) in zip(some, got):
+        q = unit(vector(toxicity.counts(texts[i])))
+        cos = {e: sum(x * v[w] for w, x in q.items() if w in v) for e, v in own.items()}
+        want = sorted((-round(c, 9), e) for e, c in cos.items() if c > 0)[: toxicity.NEIGHBOURS]
+        assert [-c for c, _ in want] == pytest.approx([cos[e] for e in evidence], abs=1e-9)
+        assert len(evidence) == len(want) and (evidence or not q)
 
 
 @pytest.mark.parametrize("operator", [quality, toxicity])
