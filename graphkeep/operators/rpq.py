@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from graphkeep import delta as deltas
 from graphkeep.functions.regex import Nfa, Regex, build_nfa, parse
 from graphkeep.model import Delta, Graph, delta_of
-from graphkeep.plans.iterate import MAX_ROUNDS, cut, cut_counted, union_all
+from graphkeep.plans.iterate import LOCAL_ROWS, cut, cut_counted, union_all
 
 ENTRY = ["u", "v", "s"]
 
@@ -92,9 +92,9 @@ def batch(graph: Graph, regex: Regex | str, sources: DataFrame | None = None, me
     vertices = graph.vertices if sources is None else graph.vertices.join(sources.select(F.col("u").alias("id")).distinct(), "id", "left_semi")
     first, n = cut_counted(_starts(vertices, graph, nfa).withColumn("n_mpre", F.lit(1).cast("bigint")), "pmark")
     levels = [first]
-    while n and len(levels) < MAX_ROUNDS:
+    while n:
         fresh = _step(levels[-1], product).join(union_all(levels).select(*ENTRY), ENTRY, "left_anti")
-        level, n = cut_counted(fresh.select("u", "v", "s", "dist", F.col("n").alias("n_mpre")), "pmark")
+        level, n = cut_counted(fresh.select("u", "v", "s", "dist", F.col("n").alias("n_mpre")), "pmark", n <= LOCAL_ROWS)
         levels.append(level)
     pmark = cut(union_all(levels), "pmark")
     return RpqState(graph, r, nfa, pmark, ledges, sources, {"rounds": len(levels)})
@@ -125,7 +125,7 @@ def identify_affected(state: RpqState, deletes: DataFrame) -> DataFrame:
     direct = cut(direct, "rpq-lost")
     due = sorted(r.dist for r in direct.select("dist").distinct().collect())
     found, wave, n, d = [], None, 0, (due[0] if due else 0)
-    while due and d <= MAX_ROUNDS and (n or any(x >= d for x in due)):
+    while due and (n or any(x >= d for x in due)):
         if not n:
             d = min(x for x in due if x >= d)
         now = direct.where(F.col("dist") == d)
@@ -169,7 +169,7 @@ def apply(state: RpqState, delta: Delta) -> tuple[RpqState, DataFrame]:
     pending = cut(_improving(pending.groupBy(*ENTRY).agg(F.min("dist").alias("dist")), firm), "rpq-pending")
     due = sorted(r.dist for r in pending.select("dist").distinct().collect())
     settled, wave, n, d = [pending.limit(0)], None, 0, (due[0] if due else 0)
-    while due and d <= MAX_ROUNDS and (n or any(x >= d for x in due)):
+    while due and (n or any(x >= d for x in due)):
         if not n:
             d = min(x for x in due if x >= d)
         now = pending.where(F.col("dist") == d)

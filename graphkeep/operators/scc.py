@@ -2,13 +2,20 @@
 
 State: comp (id, comp), comp being the smallest member; q_edge (csrc, cdst, cnt), the number of
 edges between two components; q_rank (comp, rank), unique numbers that fall along every edge of
-the contracted graph. A batch first settles what happens inside old components (only those that
-lost an edge are searched again, each once), then between them: an insertion from a higher to a
-lower rank bumps a counter; one in the wrong order spans a window of ranks, overlapping windows
-are joined, and each joined window is searched once, merged and ranked anew in its own slots.
+the contracted graph; and, if asked for, cert (comp, id, out_from, in_to), a tree out of each
+component's pivot and one into it, which certify that it holds together.
+
+A batch first settles what happens inside old components: only those that lost an edge are
+searched again, with certificates only those that lost an edge of a tree; every other deletion is
+accepted as it is. Then between components: an insertion from a higher to a lower rank bumps a
+counter; one in the wrong order spans a window of ranks. Windows that overlap are joined, and
+within each the components that a wrong edge's head reaches and those that reach its tail are
+found: only these are ranked anew, in the slots that they held, and only those on both sides are
+searched for cycles.
 
 Sequential searches run as grouped kernels, in parallel over components or windows, and only on
-groups of a checked size; beyond it the distributed search takes over.
+groups of a checked size, dealt to as many calls as their rows need; beyond it the distributed
+search takes over.
 """
 
 from __future__ import annotations
@@ -16,17 +23,18 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphkeep import delta as deltas
 from graphkeep.model import Delta, Graph, delta_of
 from graphkeep.operators.lowlink import components_of, search
-from graphkeep.plans.iterate import MAX_ROUNDS, cut, cut_counted, union_all
+from graphkeep.plans.iterate import LOCAL_ROWS, cut, cut_counted, union_all
+from graphkeep.plans.order import merge_intervals, numbered, previous
 
 #: Rows (nodes and edges) that a sequential search takes in one task at most.
 KERNEL_ROWS = 4_000_000
-#: Calls that the groups of a kernel are dealt to.
+#: Calls that the groups of a kernel are dealt to at least.
 BINS = 128
 #: Distance between neighbouring ranks of a fresh numbering.
 RANK_STEP = 1 << 20
@@ -39,6 +47,7 @@ class SccState:
     q_edge: DataFrame
     q_rank: DataFrame
     stats: dict = field(default_factory=dict)
+    cert: DataFrame | None = None
 
     def answers(self) -> DataFrame:
         return self.comp
@@ -74,11 +83,30 @@ def weak_components(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     return labels
 
 
-def _kernel(grouped_edges: DataFrame, grouped_nodes: DataFrame, key: str) -> DataFrame:
-    """(key, id, comp, pos) by sequential searches of groups that share no node.
+def _sizes(grouped: list[DataFrame], key: str) -> DataFrame:
+    """(key, rows) of each group over all tables."""
+    parts = [x.groupBy(F.col(key).cast("bigint").alias(key)).agg(F.count(F.lit(1)).alias("rows")) for x in grouped]
+    return union_all(parts).groupBy(key).agg(F.sum("rows").cast("bigint").alias("rows"))
+
+
+def _too_large(grouped: list[DataFrame], key: str) -> tuple[DataFrame, int, int]:
+    """(the groups that don't fit a task, how many these are, rows of all groups)."""
+    sizes = cut(_sizes(grouped, key), "scc-sizes")
+    large, n = cut_counted(sizes.where(F.col("rows") > KERNEL_ROWS).select(key), "scc-large")
+    return large, n, sizes.agg(F.sum("rows")).first()[0] or 0
+
+
+def _bin(key: str, rows: int) -> Column:
+    """The call that a group is dealt to: as many as keep the mean load at a quarter of a task's."""
+    return F.pmod(F.xxhash64(F.col(key).cast("bigint")), F.lit(max(BINS, -(-4 * rows // KERNEL_ROWS))).cast("bigint"))
 
-    A call of Python costs more than the search of a small group, so groups are dealt to BINS calls;
-    pos then orders the components of a group, but doesn't count them.
+
+def _kernel(grouped_edges: DataFrame, grouped_nodes: DataFrame, key: str, rows: int) -> DataFrame:
+    """(key, id, comp, pos) by sequential searches of groups that share no node and fit a task each;
+    rows is what they have together.
+
+    A call of Python costs more than the search of a small group, so groups are dealt to calls; pos
+    then orders the components of a group, but doesn't count them.
     """
 
     def run(keys: tuple, edges: pd.DataFrame, nodes: pd.DataFrame) -> pd.DataFrame:
@@ -86,16 +114,36 @@ def _kernel(grouped_edges: DataFrame, grouped_nodes: DataFrame, key: str) -> Dat
         return nodes[[key, "id"]].merge(found, on="id")
 
     group = F.col(key).cast("bigint").alias(key)
-    of = F.pmod(F.xxhash64(key), F.lit(BINS).cast("bigint"))
-    a = grouped_edges.select(group, "src", "dst").withColumn("bin", of)
-    b = grouped_nodes.select(group, "id").withColumn("bin", of)
+    a = grouped_edges.select(group, "src", "dst").withColumn("bin", _bin(key, rows))
+    b = grouped_nodes.select(group, "id").withColumn("bin", _bin(key, rows))
     return a.groupBy("bin").cogroup(b.groupBy("bin")).applyInPandas(run, f"{key} long, id long, comp long, pos long")
 
 
+def _searched(edges: DataFrame, nodes: DataFrame, key: str) -> DataFrame:
+    """(key, id, comp, pos) of groups of any size: kernels for those that fit a task, the distributed
+    search for the others."""
+    large, n, rows = _too_large([edges, nodes], key)
+    if not n:
+        return _kernel(edges, nodes, key, rows)
+    small = _kernel(edges.join(large, key, "left_anti"), nodes.join(large, key, "left_anti"), key, rows)
+    wide_nodes, wide_edges = nodes.join(large, key, "left_semi"), cut(edges.join(large, key, "left_semi").select("src", "dst"), "scc-wide", small=False)
+    found = distributed(wide_nodes.select("id"), wide_edges)
+    level = ranks(found, quotient(wide_edges, found)).select("comp", F.col("rank").alias("pos"))
+    wide = found.join(level, "comp").join(wide_nodes.select(F.col(key).cast("bigint").alias(key), "id"), "id")
+    return small.unionByName(wide.select(key, "id", "comp", "pos"))
+
+
+def _fits(edges: DataFrame, nodes: DataFrame, key: str, what: str) -> None:
+    _, n, _ = _too_large([edges, nodes], key)
+    if n:
+        raise ValueError(f"{what} takes groups of at most {KERNEL_ROWS} nodes and edges; {n} have more")
+
+
 def lowlink(graph: Graph, split: bool = False) -> tuple[DataFrame, DataFrame]:
     """The sequential batch search: dfs_node (id, comp, num, lowlink, parent) and dfs_edge (src, dst, kind).
 
-    With split each weak component is searched by itself, in parallel, and numbered from 1.
+    With split each weak component is searched by itself, in parallel, and numbered from 1. Refused
+    if the graph, or a weak component, doesn't fit a task; batch() takes any size.
     """
     nodes, edges = _all_nodes(graph), graph.edges
     if split:
@@ -104,6 +152,7 @@ def lowlink(graph: Graph, split: bool = False) -> tuple[DataFrame, DataFrame]:
         edges = edges.join(wcc.select(F.col("id").alias("src"), F.col("wcc").alias("g")), "src")
     else:
         nodes, edges = nodes.withColumn("g", F.lit(0).cast("bigint")), edges.withColumn("g", F.lit(0).cast("bigint"))
+    _fits(edges, nodes, "g", "a sequential search")
     schema = "what string, a long, b long, c long, d long, e long, kind string"
 
     def run(keys: tuple, e: pd.DataFrame, v: pd.DataFrame) -> pd.DataFrame:
@@ -119,44 +168,47 @@ def lowlink(graph: Graph, split: bool = False) -> tuple[DataFrame, DataFrame]:
     return node, got.where("what = 'edge'").selectExpr("a AS src", "b AS dst", "kind")
 
 
+def _between(edges: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Edges with both ends among the nodes."""
+    return edges.join(nodes.select(F.col("id").alias("src")), "src", "left_semi").join(nodes.select(F.col("id").alias("dst")), "dst", "left_semi")
+
+
 def distributed(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     """(id, comp) without any sequential part: nodes without predecessors or successors are trimmed;
     the rest takes the smallest id that reaches it as colour, and what its own colour's node is
     reachable from within the colour is a component; repeat on what is left."""
-    left = cut(nodes.select("id").distinct(), "scc-left")
-    edges = cut(edges.where("src <> dst").join(left.withColumnRenamed("id", "src"), "src", "left_semi").join(left.withColumnRenamed("id", "dst"), "dst", "left_semi"), "scc-edges")
+    left, n_left = cut_counted(nodes.select("id").distinct(), "scc-left")
+    edges = cut(_between(edges.where("src <> dst"), left), "scc-edges", n_left <= LOCAL_ROWS)
     done = []
-    for _ in range(MAX_ROUNDS):
-        while True:
+    while n_left:
+        n = 1
+        while n and n_left:
             core = left.join(edges.select(F.col("src").alias("id")), "id", "left_semi").join(edges.select(F.col("dst").alias("id")), "id", "left_semi")
             single, n = cut_counted(left.join(core, "id", "left_anti"), "scc-single")
-            if not n:
-                break
-            done.append(single.select("id", F.col("id").alias("comp")))
-            left = cut(core, "scc-left")
-            edges = cut(edges.join(left.withColumnRenamed("id", "src"), "src", "left_semi").join(left.withColumnRenamed("id", "dst"), "dst", "left_semi"), "scc-edges")
-        if left.isEmpty():
+            if n:
+                done.append(single.select("id", F.col("id").alias("comp")))
+                left, n_left = cut_counted(core, "scc-left", n_left <= LOCAL_ROWS)
+                edges = cut(_between(edges, left), "scc-edges", n_left <= LOCAL_ROWS)
+        if not n_left:
             break
-        colour = left.select("id", F.col("id").alias("c"))
-        n = 1
+        colour, n = left.select("id", F.col("id").alias("c")), 1
         while n:
             near = edges.join(colour, F.col("src") == F.col("id")).groupBy("dst").agg(F.min("c").alias("near"))
             after = colour.join(near, F.col("id") == F.col("dst"), "left").select("id", F.col("c").alias("was"), F.least("c", "near").alias("c"))
-            seen = cut(after, "scc-colour")
+            seen = cut(after, "scc-colour", n_left <= LOCAL_ROWS)
             n = 0 if seen.where("was <> c").isEmpty() else 1
             colour = seen.select("id", "c")
         inside = edges.join(colour.select(F.col("id").alias("src"), F.col("c").alias("cs")), "src").join(colour.select(F.col("id").alias("dst"), F.col("c").alias("cd")), "dst")
-        inside = cut(inside.where("cs = cd").select("src", "dst"), "scc-inside")
-        found = [cut(colour.where("id = c"), "scc-found")]
-        n = 1
+        inside = cut(inside.where("cs = cd").select("src", "dst"), "scc-inside", n_left <= LOCAL_ROWS)
+        found, n = [cut(colour.where("id = c"), "scc-found")], 1
         while n:
             back = inside.join(found[-1], F.col("dst") == F.col("id")).select(F.col("src").alias("id"), "c").distinct()
-            wave, n = cut_counted(back.join(union_all(found).select("id"), "id", "left_anti"), "scc-found")
+            wave, n = cut_counted(back.join(union_all(found).select("id"), "id", "left_anti"), "scc-found", n <= LOCAL_ROWS)
             found.append(wave)
         got = union_all(found).select("id", F.col("c").alias("comp"))
         done.append(got)
-        left = cut(left.join(got, "id", "left_anti"), "scc-left")
-        edges = cut(edges.join(left.withColumnRenamed("id", "src"), "src", "left_semi").join(left.withColumnRenamed("id", "dst"), "dst", "left_semi"), "scc-edges")
+        left, n_left = cut_counted(left.join(got, "id", "left_anti"), "scc-left", n_left <= LOCAL_ROWS)
+        edges = cut(_between(edges, left), "scc-edges", n_left <= LOCAL_ROWS)
     comp = union_all(done) if done else nodes.select("id", F.col("id").alias("comp"))
     return cut(comp, "scc")
 
@@ -184,36 +236,38 @@ def ranks(comps: DataFrame, q_edge: DataFrame) -> DataFrame:
         n, level = m, level + 1
         edges = cut(edges.join(sinks.select(F.col("comp").alias("cdst")), "cdst", "left_anti"), "rank-edges")
     every = union_all(levels) if levels else comps.select("comp").withColumn("level", F.lit(0))
-    # Two numbers a row suffice for a global order without one sorting task: the level's offset and a place within it.
-    sizes = every.groupBy("level").agg(F.count(F.lit(1)).alias("n"))
-    offset = F.coalesce(F.sum("n").over(Window.orderBy("level").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    place = F.row_number().over(Window.partitionBy("level").orderBy("comp"))
-    numbered = every.withColumn("place", place).join(sizes.withColumn("offset", offset).select("level", "offset"), "level")
-    return numbered.select("comp", ((F.col("offset") + F.col("place")) * RANK_STEP).cast("bigint").alias("rank"))
+    return numbered(every, ["level", "comp"], "n", "rank-order").select("comp", (F.col("n") * RANK_STEP).alias("rank"))
 
 
-def batch(graph: Graph, engine: str = "auto") -> SccState:
+def batch(graph: Graph, engine: str = "auto", certify: bool = False) -> SccState:
     """engine: "kernel" (one sequential search), "wcc" (one for each weak component), "superstep"
-    (distributed), or "auto": the kernel up to KERNEL_ROWS rows, beyond it the distributed search."""
-    nodes, edges = cut(_all_nodes(graph), "nodes"), cut(graph.edges, "edges")
+    (distributed), or "auto": the kernel up to KERNEL_ROWS rows, beyond it the distributed search.
+    With certify the state carries certificates, which later batches keep up to date."""
+    nodes, n_nodes = cut_counted(_all_nodes(graph), "nodes")
+    edges, n_edges = cut_counted(graph.edges, "edges")
     graph = Graph(graph.vertices, edges)
     if engine == "auto":
-        engine = "kernel" if nodes.count() + edges.count() <= KERNEL_ROWS else "superstep"
+        engine = "kernel" if n_nodes + n_edges <= KERNEL_ROWS else "superstep"
     if engine == "superstep":
         comp = distributed(nodes, edges)
         q_edge = cut(quotient(edges, comp), "q-edge")
-        return SccState(graph, comp, q_edge, cut(ranks(comp, q_edge), "q-rank"))
-    if engine == "wcc":
-        wcc = weak_components(nodes, edges)
-        grouped = edges.join(wcc.select(F.col("id").alias("src"), F.col("wcc").alias("g")), "src")
-        found = cut(_kernel(grouped, wcc.withColumnRenamed("wcc", "g"), "g"), "scc")
-        order = F.row_number().over(Window.orderBy("pos", "g"))  # components of one place in their searches are unrelated
+        rank = cut(ranks(comp, q_edge), "q-rank")
     else:
-        found = cut(_kernel(edges.withColumn("g", F.lit(0)), nodes.withColumn("g", F.lit(0)), "g"), "scc")
-        order = F.col("pos") + 1
-    comp = found.select("id", "comp")
-    heads = found.where("id = comp").select("comp", (order * RANK_STEP).cast("bigint").alias("rank"))
-    return SccState(graph, comp, cut(quotient(edges, comp), "q-edge"), cut(heads, "q-rank"))
+        if engine == "wcc":
+            wcc = weak_components(nodes, edges)
+            grouped, members = edges.join(wcc.select(F.col("id").alias("src"), F.col("wcc").alias("g")), "src"), wcc.withColumnRenamed("wcc", "g")
+        else:
+            grouped, members = edges.withColumn("g", F.lit(0)), nodes.withColumn("g", F.lit(0))
+            if n_nodes + n_edges > KERNEL_ROWS:
+                raise ValueError(f"one search takes at most {KERNEL_ROWS} nodes and edges; there are {n_nodes + n_edges}")
+        found = cut(_searched(grouped, members, "g") if engine == "wcc" else _kernel(grouped, members, "g", n_nodes + n_edges), "scc")
+        comp = found.select("id", "comp")
+        heads = found.where("id = comp").select("comp", "pos", "g")
+        # Components of one place in the searches of different groups are unrelated.
+        order = numbered(heads, ["pos", "g", "comp"], "n", "scc-order") if engine == "wcc" else heads.withColumn("n", F.col("pos") + 1)
+        rank = cut(order.select("comp", (F.col("n") * RANK_STEP).cast("bigint").alias("rank")), "q-rank")
+        q_edge = cut(quotient(edges, comp), "q-edge")
+    return SccState(graph, comp, q_edge, rank, {}, certificates(comp, edges) if certify else None)
 
 
 def classify(state_comp: DataFrame, edges: DataFrame) -> DataFrame:
@@ -227,14 +281,131 @@ def split_components(state: SccState, comps: DataFrame, edges: DataFrame) -> Dat
     """(old, id, comp, pos): the components (column comp) searched again over the given edges."""
     members = state.comp.join(comps.select("comp").distinct(), "comp", "left_semi")
     inside = classify(members, edges).where("csrc = cdst").select(F.col("csrc").alias("old"), "src", "dst")
-    nodes = members.select(F.col("comp").alias("old"), "id")
-    if nodes.count() + inside.count() > KERNEL_ROWS:
-        sizes = nodes.groupBy("old").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0]
-        if sizes > KERNEL_ROWS // 4:
-            found = distributed(nodes.select("id"), inside.select("src", "dst"))
-            level = ranks(found, quotient(inside.select("src", "dst"), found)).select("comp", F.col("rank").alias("pos"))
-            return found.join(level, "comp").join(nodes, "id").select("old", "id", "comp", "pos")
-    return _kernel(inside.withColumnRenamed("old", "g"), nodes.withColumnRenamed("old", "g"), "g").withColumnRenamed("g", "old")
+    inside, nodes = cut(inside, "scc-inside"), cut(members.select(F.col("comp").alias("old"), "id"), "scc-members")
+    return _searched(inside, nodes, "old")
+
+
+CERT = "comp long, id long, out_from long, in_to long"
+
+
+def _trees(members: list[int], edges: list[tuple[int, int]]) -> list[tuple[int, int | None, int | None]]:
+    """(id, parent in the tree out of the smallest member, parent in the tree into it), breadth first."""
+    ways: list[dict[int, list[int]]] = [{}, {}]
+    for a, b in sorted(edges):
+        ways[0].setdefault(a, []).append(b)
+        ways[1].setdefault(b, []).append(a)
+    parents: list[dict[int, int | None]] = []
+    for way in ways:
+        seen: dict[int, int | None] = {min(members): None}
+        wave = [min(members)]
+        while wave:
+            after = []
+            for v in wave:
+                for w in way.get(v, ()):
+                    if w not in seen:
+                        seen[w] = v
+                        after.append(w)
+            wave = after
+        parents.append(seen)
+    return [(v, parents[0][v], parents[1][v]) for v in members]
+
+
+def certificates(comp: DataFrame, edges: DataFrame) -> DataFrame:
+    """cert of the components with more than one member."""
+    inside = cut(classify(comp, edges).where("csrc = cdst").select(F.col("csrc").alias("comp"), "src", "dst"), "cert-edges")
+    nodes = cut(comp.join(inside.select("comp").distinct(), "comp", "left_semi").select("comp", "id"), "cert-nodes")
+    large, n, rows = _too_large([inside, nodes], "comp")
+    small_edges, small_nodes = (inside.join(large, "comp", "left_anti"), nodes.join(large, "comp", "left_anti")) if n else (inside, nodes)
+
+    def run(keys: tuple, e: pd.DataFrame, v: pd.DataFrame) -> pd.DataFrame:
+        links = {c: list(zip(x["src"].tolist(), x["dst"].tolist())) for c, x in e.groupby("comp")}
+        out = [(c, *t) for c, x in v.groupby("comp") for t in _trees(x["id"].tolist(), links.get(c, []))]
+        return pd.DataFrame(out, columns=["comp", "id", "out_from", "in_to"]).astype("Int64")
+
+    pairs = small_edges.select("comp", "src", "dst").withColumn("bin", _bin("comp", rows)).groupBy("bin")
+    cert = pairs.cogroup(small_nodes.withColumn("bin", _bin("comp", rows)).groupBy("bin")).applyInPandas(run, CERT)
+    if n:
+        wide, pivots = inside.join(large, "comp", "left_semi"), large.select("comp", F.col("comp").alias("id"))
+        out = _spanning(wide, pivots, "src", "dst").withColumnRenamed("parent", "out_from")
+        into = _spanning(wide, pivots, "dst", "src").withColumnRenamed("parent", "in_to")
+        cert = cert.unionByName(out.join(into, ["comp", "id"]).select("comp", "id", "out_from", "in_to"))
+    return cut(cert, "cert")
+
+
+def _spanning(inside: DataFrame, pivots: DataFrame, a: str, b: str) -> DataFrame:
+    """(comp, id, parent): breadth-first trees from the pivots, one round a level."""
+    known, n = [cut(pivots.select("comp", "id", F.lit(None).cast("long").alias("parent")), "cert-level")], 1
+    while n:
+        at = known[-1].select(F.col("id").alias(a))
+        step = inside.join(at, a).groupBy("comp", F.col(b).alias("id")).agg(F.min(a).alias("parent"))
+        wave, n = cut_counted(step.join(union_all(known).select("id"), "id", "left_anti").select("comp", "id", "parent"), "cert-level", n <= LOCAL_ROWS)
+        known.append(wave)
+    return union_all(known)
+
+
+def breaks(cert: DataFrame, lost: DataFrame) -> DataFrame:
+    """(comp) of components that lose an edge (src, dst) of one of their trees."""
+    out = cert.select("comp", F.col("id").alias("dst"), F.col("out_from").alias("src")).join(lost, ["src", "dst"], "left_semi")
+    into = cert.select("comp", F.col("id").alias("src"), F.col("in_to").alias("dst")).join(lost, ["src", "dst"], "left_semi")
+    return out.select("comp").union(into.select("comp")).distinct()
+
+
+def two_sided(rank: dict[int, int], edges: list[tuple[int, int]]) -> list[tuple[int, int, int]]:
+    """(component, new name, new rank) of the affected components of one window.
+
+    Affected is what the heads of wrong-order edges reach and what reaches their tails. Those only
+    reached take the lowest of the affected ranks in their old order, those that only reach the
+    highest; between them come those on both sides, which alone can lie on new cycles. So ranks of
+    the first kind never rise, of the second never fall, and no edge to the others turns.
+    """
+    ways: list[dict[int, list[int]]] = [{}, {}]
+    for a, b in edges:
+        ways[0].setdefault(a, []).append(b)
+        ways[1].setdefault(b, []).append(a)
+    wrong = [(a, b) for a, b in edges if rank[a] < rank[b]]
+    sides: list[set[int]] = []
+    for way, starts in ((ways[0], {b for _, b in wrong}), (ways[1], {a for a, _ in wrong})):
+        seen, stack = set(starts), list(starts)
+        while stack:
+            for w in way.get(stack.pop(), ()):
+                if w not in seen:
+                    seen.add(w)
+                    stack.append(w)
+        sides.append(seen)
+    ahead, back = sides
+    both = ahead & back
+    found, _, order = search(list(both), [(a, b) for a, b in edges if a in both and b in both]) if both else ({}, [], {})
+    slots = sorted(rank[c] for c in ahead | back)
+    first, last = sorted(ahead - both, key=rank.__getitem__), sorted(back - both, key=rank.__getitem__)
+    out = [(c, c, r) for c, r in zip(first, slots)]
+    middle = dict(zip(sorted(order, key=order.__getitem__), slots[len(first) :]))
+    out += [(c, found[c][0], middle[found[c][0]]) for c in both]
+    return out + [(c, c, r) for c, r in zip(last, slots[len(slots) - len(last) :])]
+
+
+def _reordered(area: DataFrame, inside: DataFrame) -> DataFrame:
+    """(id, comp, rank) of affected components: area (g, id, rank) and inside (g, src, dst) by window."""
+    large, n, rows = _too_large([area, inside], "g")
+    a, b = (area.join(large, "g", "left_anti"), inside.join(large, "g", "left_anti")) if n else (area, inside)
+
+    def run(keys: tuple, v: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
+        links = {g: list(zip(x["src"].tolist(), x["dst"].tolist())) for g, x in e.groupby("g")}
+        out = [t for g, x in v.groupby("g") for t in two_sided(dict(zip(x["id"].tolist(), x["rank"].tolist())), links.get(g, []))]
+        return pd.DataFrame(out, columns=["id", "comp", "rank"]).astype("int64")
+
+    pairs = a.withColumn("bin", _bin("g", rows)).groupBy("bin").cogroup(b.withColumn("bin", _bin("g", rows)).groupBy("bin"))
+    found = pairs.applyInPandas(run, "id long, comp long, rank long")
+    if n:
+        # Windows beyond a task are searched whole and ranked anew in their own slots.
+        wide, links = area.join(large, "g", "left_semi"), cut(inside.join(large, "g", "left_semi"), "scc-wide", small=False)
+        comp = distributed(wide.select("id"), links.select("src", "dst"))
+        level = ranks(comp, quotient(links.select("src", "dst"), comp)).withColumnRenamed("rank", "level")
+        heads = wide.join(level.select(F.col("comp").alias("id"), "level"), "id").select("g", "id", "level")
+        place = Window.partitionBy("g")
+        slots = wide.select("g", "rank", F.row_number().over(place.orderBy("rank")).alias("n"))
+        named = heads.select("g", F.col("id").alias("comp"), F.row_number().over(place.orderBy("level")).alias("n")).join(slots, ["g", "n"]).select("comp", "rank")
+        found = found.unionByName(comp.join(named, "comp").select("id", "comp", "rank"))
+    return found
 
 
 def apply(state: SccState, delta: Delta) -> tuple[SccState, DataFrame]:
@@ -253,14 +424,15 @@ def apply(state: SccState, delta: Delta) -> tuple[SccState, DataFrame]:
         top, low = rank0.agg(F.max("rank"), F.min("rank")).first()
         top, low = top or 0, low or 0
         ins = inserts.select(F.col("dst").alias("id")).distinct().withColumn("is_head", F.lit(True))
-        place = F.row_number().over(Window.orderBy("id")) * RANK_STEP
-        rows = fresh.join(ins, "id", "left").select("id", F.when(F.col("is_head"), low - place).otherwise(top + place).cast("bigint").alias("rank"))
+        place = F.col("n") * RANK_STEP
+        rows = numbered(fresh, ["id"], "n", "scc-fresh").join(ins, "id", "left").select("id", F.when(F.col("is_head"), low - place).otherwise(top + place).cast("bigint").alias("rank"))
         rank0 = rank0.unionByName(rows.withColumnRenamed("id", "comp"))
         comp0 = comp0.unionByName(fresh.select("id", F.col("id").alias("comp")))
 
     # Inside old components: insertions are in place already, deletions may split.
     lost = classify(comp0, deletes)
-    hit = lost.where("csrc = cdst").select(F.col("csrc").alias("comp")).distinct()
+    torn = lost.where("csrc = cdst")
+    hit = breaks(state.cert, torn.select("src", "dst")) if state.cert is not None else torn.select(F.col("csrc").alias("comp")).distinct()
     hit, n_hit = cut_counted(hit, "scc-hit")
     comp1, rank1, split_ids = comp0, rank0, None
     if n_hit:
@@ -295,21 +467,16 @@ def apply(state: SccState, delta: Delta) -> tuple[SccState, DataFrame]:
     # Between components: windows of ranks around edges in the wrong order.
     wrong = q1.join(rank1.select(F.col("comp").alias("csrc"), F.col("rank").alias("rs")), "csrc").join(rank1.select(F.col("comp").alias("cdst"), F.col("rank").alias("rd")), "cdst").where("rs < rd")
     windows, n_windows = cut_counted(merge_intervals(wrong.select(F.col("rs").alias("lo"), F.col("rd").alias("hi"))), "scc-windows")
-    comp2, q2, rank2 = comp1, q1, rank1
+    comp2, q2, rank2, n_moved, rename = comp1, q1, rank1, 0, None
     if n_windows:
-        area = cut(in_windows(rank1, windows), "scc-area")
-        inside = q1.join(area.select(F.col("comp").alias("csrc"), F.col("w").alias("wa")), "csrc").join(area.select(F.col("comp").alias("cdst"), F.col("w").alias("wb")), "cdst").where("wa = wb")
-        inside = cut(inside.select(F.col("wa").alias("g"), F.col("csrc").alias("src"), F.col("cdst").alias("dst")), "scc-inside")
-        if area.count() + inside.count() > KERNEL_ROWS * 4:
-            whole = batch(graph, "superstep")
-            return whole, _moves(state.comp, whole.comp)
-        merged = cut(_kernel(inside, area.select(F.col("w").alias("g"), F.col("comp").alias("id")), "g"), "scc-merged")
-        # Each window's slots go to its new components in order; surplus slots retire.
-        slots = area.select(F.col("w").alias("g"), "rank", (F.row_number().over(Window.partitionBy("w").orderBy("rank")) - 1).alias("pos"))
-        place = (F.row_number().over(Window.partitionBy("g").orderBy("pos")) - 1).alias("pos")
-        heads = merged.where("id = comp").select("g", "comp", place).join(slots, ["g", "pos"]).select("comp", "rank")
-        rank2 = cut(rank1.join(area.select("comp"), "comp", "left_anti").unionByName(heads), "q-rank")
-        rename = merged.where("id <> comp").select(F.col("id").alias("was"), F.col("comp").alias("now"))
+        area = cut(in_windows(rank1, windows).select(F.col("w").alias("g"), F.col("comp").alias("id"), "rank"), "scc-area")
+        inside = q1.join(area.select(F.col("id").alias("csrc"), F.col("g").alias("ga")), "csrc").join(area.select(F.col("id").alias("cdst"), F.col("g").alias("gb")), "cdst").where("ga = gb")
+        inside = cut(inside.select(F.col("ga").alias("g"), F.col("csrc").alias("src"), F.col("cdst").alias("dst")), "scc-inside")
+        moved, n_moved = cut_counted(_reordered(area, inside), "scc-moved")
+        # Affected components take each other's slots; what merging leaves over retires.
+        rank2 = rank1.join(moved.select(F.col("id").alias("comp")), "comp", "left_anti").unionByName(moved.where("id = comp").select("comp", "rank"))
+        rank2 = cut(rank2, "q-rank")
+        rename = moved.where("id <> comp").select(F.col("id").alias("was"), F.col("comp").alias("now"))
         rename, n_rename = cut_counted(rename, "scc-rename")
         if n_rename:
             new = comp1.join(rename, F.col("comp") == F.col("was"), "left").select("id", F.coalesce("now", "comp").alias("comp"))
@@ -318,10 +485,26 @@ def apply(state: SccState, delta: Delta) -> tuple[SccState, DataFrame]:
             b = rename.select(F.col("was").alias("cdst"), F.col("now").alias("nb"))
             q2 = q1.join(a, "csrc", "left").join(b, "cdst", "left").select(F.coalesce("na", "csrc").alias("csrc"), F.coalesce("nb", "cdst").alias("cdst"), "cnt")
             q2 = cut(q2.where("csrc <> cdst").groupBy("csrc", "cdst").agg(F.sum("cnt").alias("cnt")), "q-edge")
-    after = SccState(graph, comp2, q2, rank2, {"windows": n_windows, "searched": n_hit})
+        else:
+            rename = None
+    cert = _recertified(state.cert, comp0, comp1, comp2, hit, rename, edges) if state.cert is not None else None
+    after = SccState(graph, comp2, q2, rank2, {"windows": n_windows, "searched": n_hit, "ranked": n_moved}, cert)
     return after, _moves(state.comp, comp2)
 
 
+def _recertified(cert: DataFrame, comp0: DataFrame, comp1: DataFrame, comp2: DataFrame, hit: DataFrame, rename: DataFrame | None, edges: DataFrame) -> DataFrame:
+    """Certificates after a batch: new ones for the components that were searched again or merged."""
+    ids = comp0.join(hit, "comp", "left_semi").select("id")
+    if rename is not None:
+        names = rename.select(F.col("was").alias("comp")).union(rename.select("now")).distinct()
+        ids = ids.union(comp1.join(names, "comp", "left_semi").select("id")).distinct()
+    ids, n = cut_counted(ids, "cert-ids")
+    if not n:
+        return cert
+    again = certificates(comp2.join(ids, "id", "left_semi"), edges)
+    return cut(cert.join(ids, "id", "left_anti").select(*again.columns).unionByName(again), "cert")
+
+
 def _moves(old: DataFrame, new: DataFrame) -> DataFrame:
     """Change rows of (id, comp), by one join on id."""
     both = old.select("id", F.col("comp").alias("was")).join(new.select("id", F.col("comp").alias("now")), "id", "full_outer").where(~F.col("was").eqNullSafe(F.col("now")))
@@ -358,7 +541,7 @@ def _squeezed(others: DataFrame, heads: DataFrame) -> tuple[DataFrame, bool]:
     Returns (ranks, True if a gap is too small for its parts).
     """
     every = others.select("rank").union(heads.select("rank")).distinct()
-    lower = every.withColumn("below", F.lag("rank").over(Window.orderBy("rank")))
+    lower = previous(every, "rank", "below", "scc-below")
     per = heads.groupBy("old").agg(F.max("place").alias("parts"))
     wide = heads.join(per, "old").join(lower, "rank", "left")
     room = F.coalesce(F.col("rank") - F.col("below"), F.lit(RANK_STEP))
@@ -383,15 +566,6 @@ def _acyclic_part(q: DataFrame) -> DataFrame:
     return q.where("csrc > cdst")
 
 
-def merge_intervals(spans: DataFrame) -> DataFrame:
-    """(lo, hi) of the unions of overlapping intervals, by a running maximum in order of lo."""
-    order = Window.orderBy("lo", "hi")
-    reach = F.max("hi").over(order.rowsBetween(Window.unboundedPreceding, -1))
-    starts = spans.withColumn("s", F.when(reach.isNull() | (F.col("lo") > reach), 1).otherwise(0))
-    grouped = starts.withColumn("g", F.sum("s").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    return grouped.groupBy("g").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).select("lo", "hi")
-
-
 def in_windows(q_rank: DataFrame, windows: DataFrame) -> DataFrame:
     """(comp, rank, w): components whose rank lies in a window; windows are disjoint, so the last
     start at or below a rank decides, found by a range join on ranks cut into buckets."""
@@ -452,6 +626,7 @@ def refresh_dfs(state: SccState, comps: DataFrame) -> DataFrame:
     """(comp, id, num, lowlink, parent) of the given components, each searched and numbered alone."""
     members = state.comp.join(comps.select("comp").distinct(), "comp", "left_semi")
     inside = classify(members, state.graph.edges).where("csrc = cdst").select(F.col("csrc").alias("g"), "src", "dst")
+    _fits(inside, members.select(F.col("comp").alias("g"), "id"), "g", "a sequential search")
 
     def run(keys: tuple, e: pd.DataFrame, v: pd.DataFrame) -> pd.DataFrame:
         found, _, _ = search(v["id"].tolist(), list(zip(e["src"].tolist(), e["dst"].tolist())))

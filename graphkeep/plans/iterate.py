@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -9,26 +10,36 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
-#: Loops that should have ended long before stop here.
-MAX_ROUNDS = 10_000
+#: Results of at most this many rows are held by the driver and travel with the plans that use them.
+LOCAL_ROWS = 10_000
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a local one where unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Only a single-machine session
+    may do without one, and gets a temporary folder."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
         current = spark.sparkContext._jsc.sc().getCheckpointDir()
         if current.isDefined():
             return current.get()
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         at = tempfile.mkdtemp(prefix="graphkeep-")
         spark.sparkContext.setCheckpointDir(at)
     return at
 
 
-#: Results of at most this many rows are held by the driver and travel with the plans that use them.
-LOCAL_ROWS = 10_000
-#: Sizes last seen under a name: after a large one the next is written without trying.
-_seen: dict[str, int] = {}
+def clear(spark: SparkSession) -> None:
+    """Deletes what loops have written into the shared folder in this session; call it once the
+    states and answers that read those tables aren't needed any more."""
+    jvm, at = spark.sparkContext._jvm, f"{shared_dir(spark).rstrip('/')}/{_folder(spark)}"
+    path = jvm.org.apache.hadoop.fs.Path(at)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def _folder(spark: SparkSession) -> str:
+    """One folder for each application, so that clear() touches no other's tables."""
+    return f"graphkeep-{spark.sparkContext.applicationId}"
 
 
 def cut(df: DataFrame, name: str = "cut", small: bool = True) -> DataFrame:
@@ -43,18 +54,18 @@ def cut_counted(df: DataFrame, name: str = "cut", small: bool = True) -> tuple[D
     to nothing, which is what the many small rounds of an update need. A larger result is written
     as Parquet into the shared folder and read back, so the next round's plan starts at a scan
     with exact sizes and lost executors can't force earlier rounds to run again. Callers that
-    expect a large result pass small=False.
+    expect a large result, such as a loop whose last round was large, pass small=False, which
+    saves the first try.
     """
-    if small and _seen.get(name, 0) <= LOCAL_ROWS:
+    if small:
         rows = df.limit(LOCAL_ROWS + 1).toArrow()
-        _seen[name] = rows.num_rows
         if rows.num_rows <= LOCAL_ROWS:
             return _local(df, rows), rows.num_rows
-    path = f"{shared_dir(df.sparkSession).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    spark = df.sparkSession
+    path = f"{shared_dir(spark).rstrip('/')}/{_folder(spark)}/{name}-{uuid.uuid4().hex}"
     counted = Observation()
     df.observe(counted, F.count(F.lit(1)).alias("n")).write.parquet(path)
-    _seen[name] = counted.get["n"]
-    return df.sparkSession.read.schema(df.schema).parquet(path), _seen[name]
+    return spark.read.schema(df.schema).parquet(path), counted.get["n"]
 
 
 def _local(like: DataFrame, rows: pa.Table) -> DataFrame:

@@ -15,6 +15,7 @@ from graphkeep.functions.regex import build_nfa
 from graphkeep.model import Delta, Graph
 from graphkeep.operators import iso, joins, kws, rpq, scc, scc_dynamic, ssrp
 from graphkeep.plans.iterate import cut
+from graphkeep.plans import order
 from graphkeep.plans.locality import ball
 from graphkeep.sources import encode, synthetic
 
@@ -592,7 +593,7 @@ _register(
     "SELECT o_custkey, o_orderkey, o_orderstatus FROM (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey DESC) AS r FROM orders) WHERE r <= 2",
 )
 _register(
-    "rel_merge_intervals", lambda s, d: scc.merge_intervals(encode.table(s, d, "customer").select((F.col("c_custkey") * 7 % 1000).alias("lo"), (F.col("c_custkey") * 7 % 1000 + F.col("c_custkey") % 3).alias("hi")).where("c_custkey % 5 = 0").distinct()),
+    "rel_merge_intervals", lambda s, d: order.merge_intervals(encode.table(s, d, "customer").select((F.col("c_custkey") * 7 % 1000).alias("lo"), (F.col("c_custkey") * 7 % 1000 + F.col("c_custkey") % 3).alias("hi")).where("c_custkey % 5 = 0").distinct()),
     """WITH s AS (SELECT DISTINCT c_custkey * 7 % 1000 AS lo, c_custkey * 7 % 1000 + c_custkey % 3 AS hi FROM customer WHERE c_custkey % 5 = 0),
 r AS (SELECT *, CASE WHEN lo > max(hi) OVER (ORDER BY lo, hi ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) THEN 1 ELSE 0 END AS f FROM s),
 g AS (SELECT *, sum(f) OVER (ORDER BY lo, hi ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS g FROM r)
