@@ -11,10 +11,13 @@ from __future__ import annotations
 
 import heapq
 from collections import defaultdict
-from collections.abc import Callable, Iterable
+from collections.abc import Callable, Iterable, Iterator
+from itertools import zip_longest
 
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 
+from graphkeep.functions.pattern import Pattern
 from graphkeep.functions.regex import Nfa, build_nfa
 from graphkeep.model import Delta, Graph
 from graphkeep.operators.kws import KeywordQuery
@@ -39,6 +42,20 @@ def pull_delta(delta: Delta) -> tuple[list[Edge], list[Edge], dict[int, str]]:
     return _pull(delta.inserts, ["src", "dst"]), _pull(delta.deletes, ["src", "dst"]), dict(_pull(delta.new_vertices, ["id", "label"]))
 
 
+def in_turn(inserts: list[Edge], deletes: list[Edge]) -> list[tuple[str, Edge]]:
+    """A batch as single updates in order of the edges, insertions and deletions in turn."""
+    both = zip_longest((("+", e) for e in sorted(inserts)), (("-", e) for e in sorted(deletes)))
+    return [x for pair in both for x in pair if x is not None]
+
+
+def table(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """An engine's rows as a table."""
+    kinds = {"long": pa.int64(), "int": pa.int32(), "string": pa.string()}
+    named = [c.split() for c in schema.split(", ")]
+    columns = list(zip(*rows)) or [()] * len(named)
+    return spark.createDataFrame(pa.table({name: pa.array(values, kinds[kind]) for (name, kind), values in zip(named, columns)}))
+
+
 class Adjacency:
     def __init__(self, labels: dict[int, str], edges: Iterable[Edge]):
         self.labels = dict(labels)
@@ -159,6 +176,9 @@ class Kws:
         found = [dist((k, v)) for k in self.query.keywords]
         return None if None in found else sum(found)
 
+    def rows(self) -> list[tuple[int, int]]:
+        return list(self.answers().items())
+
     def answers(self) -> dict[int, int]:
         roots = (v for v, g in self.levels.at.items() if len(g) == len(self.query.keywords))
         return {v: self._total(self.levels.dist.get, v) for v in roots}
@@ -208,6 +228,9 @@ class Rpq:
     def _links(self, edges: list[Edge]) -> list[tuple]:
         return [((a, s), (b, t)) for a, b in edges for (s, label), ts in self.next.items() if s and label == self.adj.labels[b] for t in ts]
 
+    def rows(self) -> list[Edge]:
+        return list(self.answers())
+
     def answers(self) -> set[Edge]:
         return {(u, v) for u, (v, s) in self.levels.dist if s in self.nfa.finals}
 
@@ -254,6 +277,9 @@ class Scc:
             del self.links[a][b]
             self.into[b].discard(a)
 
+    def rows(self) -> list[tuple[int, int]]:
+        return list(self.comp.items())
+
     def answers(self) -> dict[int, int]:
         return self.comp
 
@@ -341,3 +367,95 @@ class Scc:
         for a in self.into.pop(c, set()):
             n = self.links[a].pop(c)
             self._link(a, to, n)
+
+
+class Iso:
+    """Subgraphs like a pattern; answers() are match_key -> least map, as IsoState's answers().
+
+    An insertion extends each pattern edge that it may play, so only its neighbourhood is searched;
+    a deletion looks up the matches that use the edge.
+    """
+
+    def __init__(self, labels: dict[int, str], edges: Iterable[Edge], pattern: Pattern):
+        if not pattern.edges:
+            raise ValueError("a pattern without edges needs no engine")
+        self.pattern, self.adj = pattern, Adjacency(labels, edges)
+        self.plans = [self._plan(i) for i in range(len(pattern.edges))]
+        self.names = list(pattern.labels)
+        self.found: dict[str, set[tuple[int, ...]]] = defaultdict(set)  # key -> its maps
+        self.uses: dict[Edge, set[str]] = defaultdict(set)
+        first = min(range(len(pattern.edges)), key=lambda i: (self._fitting(i), i))
+        for a in list(self.adj.out):
+            for b in sorted(self.adj.out[a]):
+                for m in self._extend(first, a, b):
+                    self._put(m)
+
+    def _fitting(self, i: int) -> int:
+        a = self.pattern.labels[self.pattern.edges[i][0]]
+        return len(self.adj.labels) if a is None else sum(x == a for x in self.adj.labels.values())
+
+    def _plan(self, i: int) -> list[int]:
+        """Pattern edges from the i-th on, each connected with those before it."""
+        return self.pattern.order(i)
+
+    def _fits(self, name: str, v: int, m: dict[str, int]) -> bool:
+        want = self.pattern.labels[name]
+        return (want is None or self.adj.labels.get(v) == want) and v not in m.values()
+
+    def _extend(self, i: int, a: int, b: int) -> Iterator[dict[str, int]]:
+        """Maps in which pattern edge i is a -> b."""
+        x, y = self.pattern.edges[i]
+        if (x == y) != (a == b) or not self._fits(x, a, {}):
+            return
+        start = {x: a}
+        if x != y:
+            if not self._fits(y, b, start):
+                return
+            start[y] = b
+        yield from self._grow(self.plans[i][1:], start)
+
+    def _grow(self, rest: list[int], m: dict[str, int]) -> Iterator[dict[str, int]]:
+        if not rest:
+            yield m
+            return
+        x, y = self.pattern.edges[rest[0]]
+        if x in m and y in m:
+            if m[y] in self.adj.out.get(m[x], ()):
+                yield from self._grow(rest[1:], m)
+            return
+        known, new = (x, y) if x in m else (y, x)
+        for v in self.adj.out.get(m[known], ()) if known == x else self.adj.into.get(m[known], ()):
+            if self._fits(new, v, m):
+                yield from self._grow(rest[1:], m | {new: v})
+
+    def _edges(self, m: dict[str, int]) -> list[Edge]:
+        return sorted((m[a], m[b]) for a, b in self.pattern.edges)
+
+    def _put(self, m: dict[str, int]) -> str:
+        edges = self._edges(m)
+        key = " ".join(f"{a}>{b}" for a, b in edges)
+        self.found[key].add(tuple(m[n] for n in self.names))
+        for e in edges:
+            self.uses[e].add(key)
+        return key
+
+    def rows(self) -> list[tuple]:
+        return [(*m, k) for k, m in self.answers().items()]
+
+    def answers(self) -> dict[str, tuple[int, ...]]:
+        return {k: min(maps) for k, maps in self.found.items()}
+
+    def apply(self, inserts: list[Edge], deletes: list[Edge], new: dict[int, str]) -> list[tuple]:
+        """Change rows (the map's nodes, match_key, op)."""
+        came, gone, _ = self.adj.change(inserts, deletes, new)
+        out = []
+        for e in gone:
+            for key in list(self.uses.get(e, ())):
+                maps = self.found.pop(key)
+                out.append((*min(maps), key, "-"))
+                for pair in key.split(" "):
+                    a, b = map(int, pair.split(">"))
+                    self.uses[a, b].discard(key)
+            self.uses.pop(e, None)
+        keys = {self._put(m) for a, b in came for i in range(len(self.pattern.edges)) for m in self._extend(i, a, b)}
+        return out + [(*min(self.found[k]), k, "+") for k in sorted(keys)]

@@ -343,6 +343,26 @@ def _spanning(inside: DataFrame, pivots: DataFrame, a: str, b: str) -> DataFrame
     return union_all(known)
 
 
+def certified(state: SccState) -> DataFrame:
+    """(comp, members, out_tree, in_tree) of components with more than one member: how many of them
+    each tree reaches from the pivot along edges that the graph still has."""
+    edges = state.graph.edges
+    held = [
+        state.cert.join(edges.select(F.col("src").alias("out_from"), F.col("dst").alias("id")), ["out_from", "id"], "left_semi").select("comp", "id", F.col("out_from").alias("up")),
+        state.cert.join(edges.select(F.col("dst").alias("in_to"), F.col("src").alias("id")), ["in_to", "id"], "left_semi").select("comp", "id", F.col("in_to").alias("up")),
+    ]
+    sizes = state.sizes().where("size > 1").select("comp", F.col("size").alias("members"))
+    for name, links in zip(("out_tree", "in_tree"), held):
+        links = cut(links, "cert-links")
+        known, n = [cut(sizes.select("comp", F.col("comp").alias("id")), "cert-seen")], 1
+        while n:
+            step = links.join(known[-1].select(F.col("id").alias("up"), "comp"), ["up", "comp"]).select("comp", "id").distinct()
+            wave, n = cut_counted(step.join(union_all(known), ["comp", "id"], "left_anti"), "cert-seen", n <= LOCAL_ROWS)
+            known.append(wave)
+        sizes = sizes.join(union_all(known).groupBy("comp").agg(F.count(F.lit(1)).alias(name)), "comp")
+    return sizes
+
+
 def breaks(cert: DataFrame, lost: DataFrame) -> DataFrame:
     """(comp) of components that lose an edge (src, dst) of one of their trees."""
     out = cert.select("comp", F.col("id").alias("dst"), F.col("out_from").alias("src")).join(lost, ["src", "dst"], "left_semi")

@@ -13,7 +13,7 @@ from graphkeep.functions import measure, reduce
 from graphkeep.functions.pattern import Pattern, pattern
 from graphkeep.functions.regex import build_nfa
 from graphkeep.model import Delta, Graph
-from graphkeep.operators import iso, joins, kws, rpq, scc, scc_dynamic, ssrp
+from graphkeep.operators import iso, joins, kws, resident, rpq, scc, scc_dynamic, ssrp
 from graphkeep.plans.iterate import cut
 from graphkeep.plans import order
 from graphkeep.plans.locality import ball
@@ -69,8 +69,18 @@ def _first(d: DataFrame, n: int = 1) -> list[tuple[int, int]]:
     return [(r.src, r.dst) for r in d.orderBy("src", "dst").limit(n).collect()]
 
 
-def _unit(d: Delta, n: int = 2) -> list[tuple[str, int, int]]:
-    return [("+", *e) for e in _first(d.inserts, n)] + [("-", *e) for e in _first(d.deletes, n)]
+def _one_by_one(encoding, start: Callable, columns: str, unpack: Callable) -> Query:
+    """All updates of a batch, one after the other, insertions and deletions in turn, by a resident engine."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        base, delta = _split(spark, sf_dir, encoding=encoding)
+        engine = start(*resident.pull_graph(base))
+        inserts, deletes, _ = resident.pull_delta(delta)
+        for op, edge in resident.in_turn(inserts, deletes):
+            engine.apply([edge] if op == "+" else [], [edge] if op == "-" else [], {})
+        return resident.table(spark, [unpack(x) for x in engine.rows()], columns)
+
+    return run
 
 
 def _source(g: Graph) -> int:
@@ -125,7 +135,9 @@ alle AS (SELECT a.conv_id * 1000 + a.turn AS src, b.conv_id * 1000 + b.turn AS d
 CORPUS = """
 k AS (SELECT doc_id, max(quality) AS q, max(toxic) AS t FROM labels GROUP BY doc_id),
 d AS (SELECT doc_id, text, lang, source, ('0x' || substr(md5(concat('doc:', doc_id)), 1, 15))::BIGINT AS id FROM documents),
-i AS (SELECT ('0x' || substr(md5(concat('item:', item_id)), 1, 15))::BIGINT AS id, substr(text, 1, 60) AS head FROM benchmark),
+i AS (SELECT ('0x' || substr(md5(concat('item:', item_id)), 1, 15))::BIGINT AS id,
+    concat(' ', trim(regexp_replace(lower(coalesce(text, '')), '[^\\p{L}\\p{N}]+', ' ', 'g')), ' ') AS whole FROM benchmark),
+n AS (SELECT id, concat(' ', trim(regexp_replace(lower(coalesce(text, '')), '[^\\p{L}\\p{N}]+', ' ', 'g')), ' ') AS norm FROM d),
 v AS (SELECT DISTINCT * FROM (
   SELECT id, coalesce('q' || q || 't' || t, 'unmarked') AS label FROM d LEFT JOIN k ON d.doc_id = k.doc_id
   UNION ALL SELECT ('0x' || substr(md5('lang:' || lang), 1, 15))::BIGINT, 'lang' FROM d WHERE lang IS NOT NULL
@@ -136,7 +148,7 @@ alle AS (SELECT DISTINCT * FROM (
   SELECT id AS src, ('0x' || substr(md5('lang:' || lang), 1, 15))::BIGINT AS dst FROM d WHERE lang IS NOT NULL
   UNION ALL SELECT id, ('0x' || substr(md5('source:' || source), 1, 15))::BIGINT FROM d WHERE source IS NOT NULL
   UNION ALL SELECT id, twin FROM w WHERE twin IS NOT NULL AND tid <> doc_id
-  UNION ALL SELECT d.id, i.id FROM d JOIN i ON contains(d.text, i.head)))
+  UNION ALL SELECT n.id, i.id FROM n JOIN i ON i.whole <> '  ' AND contains(n.norm, i.whole)))
 """
 GEOGRAPHY = """
 v AS (SELECT CAST(r_regionkey AS BIGINT) * 4 AS id, 'region' AS label FROM region
@@ -175,8 +187,7 @@ e AS (SELECT src, dst FROM alle WHERE {bucket} < {start} OR {bucket} < {below}),
 i1 AS (SELECT src, dst FROM ins ORDER BY src, dst LIMIT 1),
 d1 AS (SELECT src, dst FROM del ORDER BY src, dst LIMIT 1),
 bi AS (SELECT * FROM b UNION SELECT * FROM i1),
-bd AS (SELECT * FROM b EXCEPT SELECT * FROM d1),
-bs AS ((SELECT * FROM b UNION (SELECT * FROM ins ORDER BY src, dst LIMIT 2)) EXCEPT (SELECT * FROM del ORDER BY src, dst LIMIT 2)){more}
+bd AS (SELECT * FROM b EXCEPT SELECT * FROM d1){more}
 {body}"""
 
 
@@ -354,7 +365,7 @@ _register("kws_insert", _kws(lambda s, d: kws.insert(s, *_first(d.inserts)[0])),
 _register("kws_delete", _kws(lambda s, d: kws.delete(s, *_first(d.deletes)[0])), _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_sql("bd", "k", KEYWORDS, 2)))
 _register("kws_apply", _kws(kws.apply), _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_sql("e", "k", KEYWORDS, 2)))
 _register("kws_delta", _kws(kws.apply, change=True), _with(ACTIVITY, _diff_sql("o", "n", "root, total", ["root"]), more=_kws_sql("b", "o", KEYWORDS, 2) + _kws_sql("e", "n", KEYWORDS, 2)))
-_register("kws_apply_seq", _kws(lambda s, d: kws.apply_sequential(s, _unit(d))), _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_sql("bs", "k", KEYWORDS, 2)))
+_register("kws_apply_seq", _one_by_one(encode.activity, lambda v, e: resident.Kws(v, e, KQ), "root long, total int", tuple), _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_sql("e", "k", KEYWORDS, 2)))
 _register("kws_raise_bound", lambda s, d: kws.raise_bound(_kws_on(_activity(s, d)), 3).answers(), _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_sql("alle", "k", KEYWORDS, 3)))
 _register("kws_at_bound", lambda s, d: kws.at_bound(_kws_on(_activity(s, d)), 1).answers(), _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_sql("alle", "k", KEYWORDS, 1)))
 _register("kws_topk", lambda s, d: kws.top_k(_kws_on(_activity(s, d)), 20), _with(ACTIVITY, "SELECT root, total FROM k ORDER BY total, root LIMIT 20", more=_kws_all))
@@ -387,8 +398,8 @@ _register("rpq_insert", _rpq(lambda s, d: rpq.insert(s, *_first(d.inserts)[0])),
 _register("rpq_delete", _rpq(lambda s, d: rpq.delete(s, *_first(d.deletes)[0])), _with(ACTIVITY, "SELECT u, v FROM r", more=_rpq_sql("bd", "r", RX)))
 _register("rpq_apply", _rpq(rpq.apply), _with(ACTIVITY, "SELECT u, v FROM r", more=_rpq_sql("e", "r", RX)))
 _register("rpq_delta", _rpq(rpq.apply, change=True), _with(ACTIVITY, _diff_sql("o", "n", "u, v", ["u", "v"]), more=_rpq_sql("b", "o", RX) + _rpq_sql("e", "n", RX)))
-_register("rpq_apply_seq", _rpq(lambda s, d: rpq.apply_sequential(s, _unit(d))), _with(ACTIVITY, "SELECT u, v FROM r", more=_rpq_sql("bs", "r", RX)))
-_register("rpq_sources", lambda s, d: rpq.batch(_activity(s, d), RX, encode.activity(s, d).vertices.where("id % 5 = 4 AND id % 3000 < 1000").select(F.col("id").alias("u"))).answers(), _with(ACTIVITY, "SELECT u, v FROM r", more=_rpq_sql("alle", "r", RX, "WHERE v.id % 5 = 4 AND v.id % 3000 < 1000")))
+_register("rpq_apply_seq", _one_by_one(encode.activity, lambda v, e: resident.Rpq(v, e, RX), "u long, v long", tuple), _with(ACTIVITY, "SELECT u, v FROM r", more=_rpq_sql("e", "r", RX)))
+_register("rpq_sources", lambda s, d: rpq.batch(_activity(s, d), REGEX[6], encode.activity(s, d).vertices.where("label = 'signup'").select(F.col("id").alias("u"))).answers(), _with(ACTIVITY, "SELECT u, v FROM r", more=_rpq_sql("alle", "r", REGEX[6], "WHERE v.label = 'signup'")))
 _register("rpq_distances", lambda s, d: rpq.batch(_activity(s, d), RX).distances())
 _register("rpq_supports", lambda s, d: rpq.supports(rpq.batch(_activity(s, d), REGEX[3])))
 
@@ -417,6 +428,11 @@ _register("scc_quotient", lambda s, d: scc.batch(_activity(s, d)).q_edge, _with(
 _register("scc_rank_violations", lambda s, d: _scc_violations(s, d), "SELECT CAST(0 AS BIGINT) AS n")
 
 
+def _scc_certified(spark: SparkSession, sf_dir: str) -> scc.SccState:
+    base, delta = _split(spark, sf_dir)
+    return scc.apply(scc.batch(base, certify=True), delta)[0]
+
+
 def _scc_violations(spark: SparkSession, sf_dir: str) -> DataFrame:
     base, delta = _split(spark, sf_dir)
     after, _ = scc.apply(scc.batch(base), delta)
@@ -426,8 +442,13 @@ def _scc_violations(spark: SparkSession, sf_dir: str) -> DataFrame:
 _register("scc_insert", _scc(lambda s, d: scc.insert(s, *_first(d.inserts)[0])), _with(ACTIVITY, "SELECT id, comp FROM c", more=_scc_sql("bi", "c")))
 _register("scc_delete", _scc(lambda s, d: scc.delete(s, *_first(d.deletes)[0])), _with(ACTIVITY, "SELECT id, comp FROM c", more=_scc_sql("bd", "c")))
 _register("scc_apply", _scc(scc.apply), _with(ACTIVITY, "SELECT id, comp FROM c", more=_scc_sql("e", "c")))
+_register("scc_cert_apply", lambda s, d: _scc_certified(s, d).answers(), _with(ACTIVITY, "SELECT id, comp FROM c", more=_scc_sql("e", "c")))
+_register(
+    "scc_cert_spans", lambda s, d: scc.certified(_scc_certified(s, d)),
+    _with(ACTIVITY, "SELECT comp, count(*) AS members, count(*) AS out_tree, count(*) AS in_tree FROM c GROUP BY comp HAVING count(*) > 1", more=_scc_sql("e", "c")),
+)
 _register("scc_delta", _scc(scc.apply, change=True), _with(ACTIVITY, _diff_sql("o", "n", "id, comp", ["id"]), more=_scc_sql("b", "o") + _scc_sql("e", "n")))
-_register("scc_apply_seq", _scc(lambda s, d: scc.apply_sequential(s, _unit(d))), _with(ACTIVITY, "SELECT id, comp FROM c", more=_scc_sql("bs", "c")))
+_register("scc_apply_seq", _one_by_one(encode.activity, lambda v, e: resident.Scc(v, e), "id long, comp long", tuple), _with(ACTIVITY, "SELECT id, comp FROM c", more=_scc_sql("e", "c")))
 _register("scc_dynamic", _scc(scc_dynamic.apply), _with(ACTIVITY, "SELECT id, comp FROM c", more=_scc_sql("e", "c")))
 
 # patterns
@@ -455,7 +476,7 @@ _register("iso_delete", _iso(lambda s, d: iso.delete(s, *_first(d.deletes)[0]),
 _register("iso_apply", _iso(iso.apply, P3, encode.similarity), _with(SIMILARITY, f"SELECT {_p3} FROM m", more=_iso_sql("e", "m", P3)))
 _register("iso_delta", _iso(iso.apply, P3, encode.similarity, change=True), _with(SIMILARITY, _diff_sql("o", "n", _p3, ["match_key"]), more=_iso_sql("b", "o", P3) + _iso_sql("e", "n", P3)))
 _register("iso_delta_triangle", _iso(iso.apply, TRIANGLE, encode.activity, change=True), _with(ACTIVITY, _diff_sql("o", "n", ", ".join(TRIANGLE.labels) + ", match_key", ["match_key"]), more=_iso_sql("b", "o", TRIANGLE) + _iso_sql("e", "n", TRIANGLE)))
-_register("iso_apply_seq", _iso(lambda s, d: iso.apply_sequential(s, _unit(d)), P3, encode.similarity), _with(SIMILARITY, f"SELECT {_p3} FROM m", more=_iso_sql("bs", "m", P3)))
+_register("iso_apply_seq", _one_by_one(encode.similarity, lambda v, e: resident.Iso(v, e, P3), ", ".join(f"{n} long" for n in P3.labels) + ", match_key string", tuple), _with(SIMILARITY, f"SELECT {_p3} FROM m", more=_iso_sql("e", "m", P3)))
 _register("iso_edge_index", lambda s, d: iso.edge_index(iso.batch(_stored(encode.similarity(s, d)), P3)), _with(SIMILARITY, "SELECT DISTINCT match_key, src, dst FROM (" + " UNION ALL ".join(f"SELECT match_key, {a} AS src, {b} AS dst FROM m" for a, b in P3.edges) + ")", more=_iso_sql("alle", "m", P3)))
 
 # reachability and reductions
@@ -592,9 +613,18 @@ _register(
     "rel_top_k", lambda s, d: joins.top_k(encode.table(s, d, "orders").select("o_custkey", "o_orderkey", "o_orderstatus"), [F.col("o_orderkey").desc()], 2, ["o_custkey"]),
     "SELECT o_custkey, o_orderkey, o_orderstatus FROM (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey DESC) AS r FROM orders) WHERE r <= 2",
 )
+
+
+def _spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each event as an interval of up to 39 seconds from its own time on."""
+    second = F.expr("timestampdiff(SECOND, TIMESTAMP_NTZ'2000-01-01 00:00:00', CAST(ts AS TIMESTAMP_NTZ))")
+    e = encode.table(spark, sf_dir, "events").select(second.alias("lo"), "event_id")
+    return order.merge_intervals(e.select("lo", (F.col("lo") + F.col("event_id") % 40).alias("hi")))
+
+
 _register(
-    "rel_merge_intervals", lambda s, d: order.merge_intervals(encode.table(s, d, "customer").select((F.col("c_custkey") * 7 % 1000).alias("lo"), (F.col("c_custkey") * 7 % 1000 + F.col("c_custkey") % 3).alias("hi")).where("c_custkey % 5 = 0").distinct()),
-    """WITH s AS (SELECT DISTINCT c_custkey * 7 % 1000 AS lo, c_custkey * 7 % 1000 + c_custkey % 3 AS hi FROM customer WHERE c_custkey % 5 = 0),
+    "rel_merge_intervals", _spans,
+    """WITH s AS (SELECT lo, lo + event_id % 40 AS hi FROM (SELECT date_diff('second', TIMESTAMP '2000-01-01', CAST(ts AS TIMESTAMP)) AS lo, event_id FROM events)),
 r AS (SELECT *, CASE WHEN lo > max(hi) OVER (ORDER BY lo, hi ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) THEN 1 ELSE 0 END AS f FROM s),
 g AS (SELECT *, sum(f) OVER (ORDER BY lo, hi ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS g FROM r)
 SELECT min(lo) AS lo, max(hi) AS hi FROM g GROUP BY g""",

@@ -147,17 +147,48 @@ def dialogue(spark: SparkSession, sf_dir: str) -> Graph:
     return Graph(turns.select("id", "label"), _distinct(edges))
 
 
-PASSAGE = 60
+#: Words of an item by which documents that may quote it are looked up; shorter items by all of theirs.
+HEAD_WORDS = 8
+
+
+def normalized(text: Column) -> Column:
+    """Lower-cased words, runs of letters and digits, each between single blanks."""
+    return F.concat(F.lit(" "), F.trim(F.regexp_replace(F.lower(F.coalesce(text, F.lit(""))), r"[^\p{L}\p{N}]+", " ")), F.lit(" "))
+
+
+def quotes(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """(doc_id, item_id): documents that hold all words of an item, in order and without others between.
+
+    An item's first words are hashed and looked up among the hashes of the documents' runs of as
+    many words, a join on equality; whole items are compared only where these agree. Items and
+    documents without words take no part, nor do null ids.
+    """
+    named = items.where("item_id IS NOT NULL").select("item_id", normalized(F.col("text")).alias("item")).where("trim(item) <> ''").distinct()
+    words = F.split(F.trim("item"), " ")
+    named = named.withColumn("k", F.least(F.size(words), F.lit(HEAD_WORDS))).withColumn("head", F.xxhash64(F.array_join(F.slice(words, F.lit(1), F.col("k")), " "), "k"))
+    lengths = sorted(r.k for r in named.select("k").distinct().collect())  # no more than HEAD_WORDS
+    texts = docs.where("doc_id IS NOT NULL").select("doc_id", normalized(F.col("text")).alias("norm"))
+    own = texts.select("doc_id", F.split(F.trim("norm"), " ").alias("w"))
+    none = F.array().cast("array<bigint>")
+
+    def runs(k: int) -> Column:
+        hashed = F.transform(F.sequence(F.lit(1), F.size("w") - k + 1), lambda i: F.xxhash64(F.array_join(F.slice("w", i, F.lit(k)), " "), F.lit(k)))
+        return F.when(F.size("w") >= k, hashed).otherwise(none)
+
+    heads = own.select("doc_id", F.explode(F.array_distinct(F.concat(*[runs(k) for k in lengths]) if lengths else none)).alias("head"))
+    maybe = heads.join(named.select("item_id", "head"), "head").select("doc_id", "item_id").distinct()
+    both = maybe.join(named.select("item_id", "item"), "item_id").join(texts, "doc_id")
+    return both.where(F.contains("norm", "item")).select("doc_id", "item_id").distinct()
 
 
 def corpus(spark: SparkSession, sf_dir: str) -> Graph:
-    """Documents point to their language, source, exact copies of larger id and benchmark items they start to quote.
+    """Documents point to their language, source, exact copies of larger id and the benchmark items they quote.
 
     Copies form a chain by id, so a large group of copies has one edge less than members.
     """
     d = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
     marks = table(spark, sf_dir, "labels").groupBy("doc_id").agg(F.max("quality").alias("q"), F.max("toxic").alias("t"))
-    items = table(spark, sf_dir, "benchmark").select("item_id", F.substring("text", 1, PASSAGE).alias("head"))
+    items = table(spark, sf_dir, "benchmark").select("item_id", "text")
     doc = name_code(F.concat(F.lit("doc:"), F.col("doc_id").cast("string")))
     lang = name_code(F.concat(F.lit("lang:"), F.col("lang")))
     source = name_code(F.concat(F.lit("source:"), F.col("source")))
@@ -175,12 +206,11 @@ def corpus(spark: SparkSession, sf_dir: str) -> Graph:
     again = hashed.groupBy("digest").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("digest")
     copies = hashed.join(again, "digest").select("doc_id", F.lead("doc_id").over(following).alias("next_id"))
     twin = name_code(F.concat(F.lit("doc:"), F.col("next_id").cast("string")))
-    quotes = d.join(F.broadcast(items), F.contains("text", "head"))
     edges = (
         d.where("lang IS NOT NULL").select(doc.alias("src"), lang.alias("dst"))
         .union(d.where("source IS NOT NULL").select(doc, source))
         .union(copies.where("next_id IS NOT NULL AND next_id <> doc_id").select(doc, twin))
-        .union(quotes.select(doc, item))
+        .union(quotes(d, items).select(doc, item))
     )
     return Graph(vertices.distinct(), _distinct(edges))
 

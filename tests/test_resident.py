@@ -4,14 +4,17 @@ import random
 
 import pytest
 
+from graphkeep.functions.pattern import pattern
 from graphkeep.model import Graph, delta_of, edges_of, vertices_of
 from graphkeep.operators import kws, resident, rpq, scc
 
 KQ = kws.KeywordQuery(("a", "b"), 3)
+SQUARE = pattern({"x": "a", "y": None, "z": None}, [("x", "y"), ("y", "z"), ("z", "y")])
 MAKE = {
     "kws": lambda v, e: resident.Kws(v, e, KQ),
     "rpq": lambda v, e: resident.Rpq(v, e, "a.(b.a+c)*.b"),
     "scc": lambda v, e: resident.Scc(v, e),
+    "iso": lambda v, e: resident.Iso(v, e, SQUARE),
 }
 
 
@@ -23,7 +26,10 @@ def case(seed, n=10, m=18):
 
 
 def rows(answers):
-    return set(answers.items()) if isinstance(answers, dict) else {tuple(x) for x in answers}
+    flat = lambda v: v if isinstance(v, tuple) else (v,)
+    if isinstance(answers, dict):
+        return {(*flat(v), k) if isinstance(k, str) else (k, v) for k, v in answers.items()}
+    return {tuple(x) for x in answers}
 
 
 @pytest.mark.parametrize("name", MAKE)
