@@ -1,15 +1,16 @@
 """Mixes sources to target weights by a splitting tree over exact block quotas.
 
-DataFrame functions only. Documents of a source are dealt by a hash into 256 blocks, which is a
-random permutation of disjoint blocks. A source's target, over its size, is the number of times
+DataFrame functions only. Documents of a source are dealt by a hash into blocks (256 of them, or
+more for sources of more documents), which is a random permutation of disjoint blocks. A source's target, over its size, is the number of times
 its words are taken: whole epochs take every block, the rest takes blocks in permuted order and
 cuts the last one between two documents. Every taken block copy is a ticket; a binary tree
 splits each source's exact number of tickets among the output shards, at each node by ranking
 its tickets in hash order and giving the first half to the left, which draws the left side's
 composition from the multivariate hypergeometric distribution. A hash then orders each shard.
 
-Only block totals (256 rows a source) are ever ranked together; documents are ranked in the one
-block per source that the target cuts. The hash covers id and text, so reruns agree, and rows
+Only block totals (a row for each block of a source) are ever ranked together; documents are ranked
+in the one block per source that the target cuts. How many blocks there are changes the shards that
+copies go to, not how often a document is taken. The hash covers id and text, so reruns agree, and rows
 that are equal in both get interchangeable decisions.
 
 Defined results: a null or blank text has size 0 and is taken 0 words (but keeps its copies);
@@ -30,6 +31,9 @@ WEIGHTS = (1.0, 2.0, 3.0)
 MAX_EPOCHS = 3
 TREE_LEVELS = 3
 BROADCAST_ROWS = 1 << 16
+#: Documents of a source that a block holds on average at most, as long as its name has few enough digits.
+BLOCK_DOCUMENTS = 1 << 16
+BLOCK_DIGITS = (2, 3, 4)
 
 
 def word_count(text: Column) -> Column:
@@ -37,7 +41,7 @@ def word_count(text: Column) -> Column:
 
 
 def _key() -> Column:
-    """32 hexadecimal digits that permute the documents; the first two name the block."""
+    """32 hexadecimal digits that permute the documents; the first few name the block."""
     return F.md5(
         F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), F.coalesce("text", F.lit("")))
     )
@@ -46,7 +50,14 @@ def _key() -> Column:
 def sizes(docs: DataFrame) -> DataFrame:
     """(doc_id, source, size, mix_key, mix_block) of each document, written once."""
     key = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), _key().alias("mix_key"))
-    return written(key.withColumn("mix_block", F.substring("mix_key", 1, 2)), "mix-sizes")
+    kept = written(key, "mix-sizes")
+    return kept.withColumn("mix_block", F.substring("mix_key", 1, block_digits(kept)))
+
+
+def block_digits(measured: DataFrame) -> int:
+    """Digits of a block's name, 16 blocks to the power of it, by the largest source's documents."""
+    most = measured.groupBy("source").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    return next((d for d in BLOCK_DIGITS if most <= BLOCK_DOCUMENTS * 16**d), BLOCK_DIGITS[-1])
 
 
 def targets(measured: DataFrame) -> DataFrame:
@@ -178,11 +189,12 @@ def mix(docs: DataFrame, levels: int = TREE_LEVELS) -> DataFrame:
 
     Texts aren't shuffled here; write with partitionBy("mix_shard"), sorted by mix_order within.
     """
-    planned = plan(sizes(docs.select("doc_id", "text", "source")), levels)
+    measured = sizes(docs.select("doc_id", "text", "source"))
+    planned = plan(measured, levels)
     kept = [F.col(f"`{c}`") for c in docs.columns if c not in ("mix_shard", "mix_copy", "mix_order")]
     keyed = docs.select(
         F.struct(*kept).alias("mix_row"), "source", _key().alias("mix_key")
-    ).withColumn("mix_block", F.substring("mix_key", 1, 2))
+    ).withColumn("mix_block", F.substring("mix_key", 1, block_digits(measured)))
     copies = _decided(keyed, planned).select("mix_row", "mix_key", F.posexplode("mix_shards").alias("mix_copy", "mix_shard"))
     order = F.md5(F.concat_ws(":", "mix_key", F.col("mix_copy").cast("string")))
     return copies.select("mix_row.*", "mix_shard", (F.col("mix_copy") + 1).alias("mix_copy"), order.alias("mix_order"))

@@ -11,9 +11,11 @@ about QUERY_ROWS; each pair of a block and a set is a cell with its own tree and
 Results of a query's cells are merged by rank. The stated set of queries meets every candidate.
 
 Defined results: vectors that are null or hold null, NaN or infinite components take no part;
-vectors of unequal lengths compare as if padded with zeros; ties go to the smaller vec_id; rows
-that repeat a vec_id count as one query, and none of them is a candidate for it; a null vec_id
-takes no part; with fewer than k candidates all are returned; products beyond 2**53 aren't exact.
+vectors of unequal lengths compare as if padded with zeros; ties go to the smaller vec_id; each
+row is a query of its own, so a repeated vec_id has ranks 1 to k for each of its rows, and only
+the query's own row is no candidate for it: other rows of its vec_id are, equal ones too; a null
+vec_id takes no part; with fewer than k candidates all are returned, of an empty table none;
+products beyond 2**53 aren't exact.
 """
 
 from __future__ import annotations
@@ -27,7 +29,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from graphkeep.llm.common import table
+from graphkeep.llm.common import table, written
 
 SCALE = 256
 K = 5
@@ -88,8 +90,15 @@ class MTree:
         pivots = np.array(pivots)
         return Page(np.linalg.norm(pivots - pivot, axis=1), pivots, np.array(radii), children)
 
+    def own(self, query: np.ndarray, query_id: int) -> int | None:
+        """The place of one row that has the query's id and vector, if there is any."""
+        same = np.flatnonzero(self.ids == query_id)
+        same = same[(self.vectors[same] == query).all(axis=1)]
+        return int(same[0]) if len(same) else None
+
     def nearest(self, query: np.ndarray, k: int, skip: int | None = None) -> list[tuple[int, int]]:
-        """The k best (score, id), highest score first, smaller id first among equals."""
+        """The k best (score, id), highest score first, smaller id first among equals; skip: the place
+        of a row that is no candidate."""
         if self.root is None:
             return []
         q = np.r_[query, 0.0]
@@ -107,9 +116,9 @@ class MTree:
                 at = np.flatnonzero(apart <= bound)
                 self.computed += len(at)
                 rows = page.rows[at]
-                score, ids = self.vectors[rows] @ query, self.ids[rows]
                 if skip is not None:
-                    score, ids = score[ids != skip], ids[ids != skip]
+                    rows = rows[rows != skip]
+                score, ids = self.vectors[rows] @ query, self.ids[rows]
                 score, ids = np.r_[best_score, score], np.r_[best_id, ids]
                 top = np.lexsort((ids, -score))[:k]
                 best_score, best_id = score[top], ids[top]
@@ -143,10 +152,12 @@ def _cell(k: int):
             # A component that only one side has adds nothing to an inner product.
             width = max(len(x) for x in candidates["embedding"])
             tree = MTree(_matrix(candidates["embedding"], width), candidates["vec_id"].to_numpy(np.int64))
+            longer = queries["embedding"].map(len).to_numpy() > width
             wanted = _matrix(queries["embedding"], width)
-            for query_id, q in zip(queries["vec_id"].tolist(), wanted):
-                found += [(query_id, vec_id, score) for score, vec_id in tree.nearest(q, k, query_id)]
-        return pd.DataFrame(found, columns=["query_id", "vec_id", "score"]).astype("int64")
+            for row, query_id, q, cut in zip(queries["query_row"].tolist(), queries["vec_id"].tolist(), wanted, longer):
+                skip = None if cut else tree.own(q, query_id)
+                found += [(row, query_id, vec_id, score) for score, vec_id in tree.nearest(q, k, skip)]
+        return pd.DataFrame(found, columns=["query_row", "query_id", "vec_id", "score"]).astype("int64")
 
     return run
 
@@ -159,17 +170,21 @@ def usable(vectors: DataFrame) -> DataFrame:
 def search(
     vectors: DataFrame, queries: DataFrame, k: int = K, block_rows: int = BLOCK_ROWS, query_rows: int = QUERY_ROWS
 ) -> DataFrame:
-    """(query_id, rank, vec_id, score): the k highest inner products of each query, itself excluded."""
-    left, right = usable(vectors), usable(queries).dropDuplicates(["vec_id"])
+    """(query_id, rank, vec_id, score): the k highest inner products of each query, its own row excluded.
+
+    Rows of one vec_id lie in one block, so of the rows that equal the query one is left out there.
+    """
+    left = usable(vectors)
+    right = written(usable(queries).withColumn("query_row", F.monotonically_increasing_id()), "queries")
     blocks = max(1, -(-left.count() // block_rows))
     sets = max(1, -(-right.count() // query_rows))
-    deal = lambda n: F.pmod(F.xxhash64("vec_id"), F.lit(n).cast("bigint"))
+    deal = lambda key, n: F.pmod(F.xxhash64(key), F.lit(n).cast("bigint"))
     every = lambda n: F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(n - 1).cast("bigint")))
-    a = left.withColumn("block", deal(blocks)).withColumn("part", every(sets))
-    b = right.withColumn("part", deal(sets)).withColumn("block", every(blocks))
+    a = left.withColumn("block", deal("vec_id", blocks)).withColumn("part", every(sets))
+    b = right.withColumn("part", deal("query_row", sets)).withColumn("block", every(blocks))
     cells = a.groupBy("block", "part").cogroup(b.groupBy("block", "part"))
-    found = cells.applyInPandas(_cell(k), "query_id long, vec_id long, score long")
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+    found = cells.applyInPandas(_cell(k), "query_row long, query_id long, vec_id long, score long")
+    rank = F.row_number().over(Window.partitionBy("query_row").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
@@ -181,11 +196,11 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 #: The query, for DuckDB.
 SQL = """
 WITH v AS (
-  SELECT vec_id, list_transform(embedding, lambda x: floor(256.0::DOUBLE * x::DOUBLE)) AS q FROM embeddings
+  SELECT row_number() OVER () AS row, vec_id, list_transform(embedding, lambda x: floor(256.0::DOUBLE * x::DOUBLE)) AS q FROM embeddings
   WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
 s AS (
-  SELECT a.vec_id AS query_id, b.vec_id, CAST(list_dot_product(a.q, b.q) AS BIGINT) AS score
-  FROM v a JOIN v b ON a.vec_id <> b.vec_id WHERE a.vec_id % 50 = 0),
-r AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM s)
+  SELECT a.row, a.vec_id AS query_id, b.vec_id, CAST(list_dot_product(a.q, b.q) AS BIGINT) AS score
+  FROM v a JOIN v b ON a.row <> b.row WHERE a.vec_id % 50 = 0),
+r AS (SELECT *, CAST(row_number() OVER (PARTITION BY row ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM s)
 SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 5
 """

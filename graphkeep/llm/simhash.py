@@ -32,7 +32,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from graphkeep.llm.common import written
@@ -41,7 +41,11 @@ from graphkeep.llm.components import components
 BITS = 64
 SHINGLE_WORDS = 4
 MAX_DIFFERENT = 4
-BLOCKS = 3
+#: Up to so many fingerprints the bits are cut into three blocks, beyond into two: then a fingerprint
+#: visits more anchors, but there are 500 times as many, so that few share one.
+THREE_BLOCKS = 1 << 24
+#: Fingerprints that a task spreads over their anchors.
+SPREAD_ROWS = 100_000
 HASH_SEED = 42
 #: Anchors with more rows than this are searched by setting reached fingerprints aside.
 CROWDED = 256
@@ -105,7 +109,7 @@ def fingerprints(docs: DataFrame, words: int = SHINGLE_WORDS) -> DataFrame:
 class AnchorCover:
     """Anchors of every block: homes and visits as masks that turn a value into an anchor."""
 
-    def __init__(self, bits: int = BITS, differ: int = MAX_DIFFERENT, blocks: int = BLOCKS):
+    def __init__(self, bits: int = BITS, differ: int = MAX_DIFFERENT, blocks: int = 3):
         """More blocks mean fewer visits of each fingerprint but more residents at each anchor."""
         if blocks < 2:
             raise ValueError("an anchor has to fit into a 64-bit key: two blocks at least")
@@ -245,10 +249,13 @@ def _compare(batches: Iterator[pa.RecordBatch], differ: int) -> Iterator[pa.Reco
         yield from whole(np.concatenate([p[0] for p in held]), np.concatenate([p[1] for p in held]))
 
 
-def links(distinct_fps: DataFrame, differ: int = MAX_DIFFERENT, blocks: int = BLOCKS) -> DataFrame:
-    """Edges (a, b) of distinct fingerprints (column fp) within the distance; they connect whatever all links connect."""
-    cover = AnchorCover(BITS, differ, blocks)
-    sent = distinct_fps.select("fp").mapInArrow(lambda it: _spread(it, cover), "key long, fp long")
+def links(distinct_fps: DataFrame, differ: int = MAX_DIFFERENT, blocks: int | None = None) -> DataFrame:
+    """Edges (a, b) of distinct fingerprints (column fp) within the distance; they connect whatever all
+    links connect. blocks only decides how the search is spread; by default their number does."""
+    n = distinct_fps.count()
+    cover = AnchorCover(BITS, differ, blocks or (3 if n <= THREE_BLOCKS else 2))
+    tasks = max(distinct_fps.sparkSession.sparkContext.defaultParallelism, -(-n // SPREAD_ROWS))
+    sent = distinct_fps.select("fp").repartition(tasks, "fp").mapInArrow(lambda it: _spread(it, cover), "key long, fp long")
     dealt = sent.repartition(F.shiftright("key", 1)).sortWithinPartitions("key")
     return dealt.mapInArrow(lambda it: _compare(it, differ), "a long, b long").distinct()
 
@@ -256,10 +263,11 @@ def links(distinct_fps: DataFrame, differ: int = MAX_DIFFERENT, blocks: int = BL
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """One row for each document: doc_id, fingerprint (16 hexadecimal digits), component_id."""
     fps = written(fingerprints(docs), "fingerprints")
-    per = fps.groupBy("fp").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("copies"))
+    per = written(fps.groupBy("fp").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("copies")), "fingerprint-copies")
     linked = components(links(per))
     member = linked.join(per, F.col("node") == F.col("fp"))
-    least = member.groupBy("label").agg(F.min("first_id").alias("least_id"))
+    # Written, so that a large component's members are spread when its one row is joined to them.
+    least = written(member.groupBy("label").agg(F.min("first_id").alias("least_id")), "fingerprint-least")
     of_node = linked.join(least, "label").select(F.col("node").alias("fp"), "least_id")
     classes = per.join(of_node, "fp", "left").select("fp", "copies", F.coalesce("least_id", "first_id").alias("component_id"))
     classes = written(classes, "fingerprint-classes")
@@ -289,24 +297,30 @@ def band_keys(hashes: np.ndarray) -> np.ndarray:
 
 
 def sketches(docs: DataFrame) -> DataFrame:
-    """(doc_id, fp, whole, size, bands) of every row: fingerprint, hash of all words, five-word shingles, band keys."""
+    """(doc_id, key, fp, whole, size, bands) of every row: hash of the text, fingerprint, hash of all words,
+    five-word shingles, band keys."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             fps, wholes, sizes, bands = [], [], [], []
-            for text in batch.column(1).to_pylist():
+            for text in batch.column(2).to_pylist():
                 w = split_words(text)
                 h = np.unique(shingle_hashes(w, COPY_WORDS))
                 fps.append(fingerprint(text))
                 wholes.append(xxhash.xxh3_128_hexdigest(b" ".join(w)))
                 sizes.append(len(h))
                 bands.append(band_keys(h))
-            columns = [batch.column(0), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(wholes, pa.string())]
+            columns = [batch.column(0), batch.column(1), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(wholes, pa.string())]
             columns += [pa.array(sizes, pa.int64()), pa.array(bands, pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "fp", "whole", "size", "bands"])
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "key", "fp", "whole", "size", "bands"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, fp long, whole string, size long, bands array<long>")
+    named = docs.select("doc_id", _text_key().alias("key"), "text")
+    return named.mapInArrow(run, f"doc_id {kind}, key string, fp long, whole string, size long, bands array<long>")
+
+
+def _text_key() -> Column:
+    return F.md5(F.coalesce(F.col("text"), F.lit("")))
 
 
 def _shingle_sets(docs: DataFrame) -> DataFrame:
@@ -346,35 +360,48 @@ def _similar_in_cell(cell: pd.DataFrame) -> pd.DataFrame:
 
 
 def similar_labels(docs: DataFrame, members: DataFrame) -> DataFrame:
-    """Edges (a, b) of labels that similar texts connect. members: (whole, rep_id, size, bands, label), a row for each text."""
-    dealt = members.select("whole", "rep_id", "size", "label", F.explode("bands").alias("band"))
+    """Edges (a, b) of labels that similar texts connect. members: (whole, key, size, bands, label), a row for each text."""
+    dealt = members.select("whole", "key", "size", "label", F.explode("bands").alias("band"))
     mixed = dealt.groupBy("band").agg(
         F.min("label").alias("lo"), F.max("label").alias("hi"), F.ceil(F.sum("size") / CELL_SHINGLES).alias("slices")
     ).where("lo <> hi")
     own = F.pmod(F.xxhash64("whole"), F.col("slices"))
     meets = F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("slices") - 1))
     cells = dealt.join(mixed.select("band", "slices"), "band").select("*", own.alias("own"), meets.alias("other"))
-    cells = written(cells.select("whole", "rep_id", "label", "band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j")), "cells")
-    wanted = docs.join(cells.select(F.col("rep_id").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    cells = written(cells.select("whole", "key", "label", "band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j")), "cells")
+    wanted = docs.withColumn("key", _text_key()).join(cells.select("key").distinct(), "key", "left_semi")
     sets = _shingle_sets(wanted).dropDuplicates(["whole"])
-    found = cells.drop("rep_id").join(sets, "whole").groupBy("band", "i", "j").applyInPandas(_similar_in_cell, "a long, b long")
+    found = cells.drop("key").join(sets, "whole").groupBy("band", "i", "j").applyInPandas(_similar_in_cell, "a long, b long")
     return written(found.distinct(), "similar")
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """docs with one row of each group that near fingerprints or similar shingle sets connect, that of
-    the smallest doc_id; of rows repeated with one id, one stays. Rows without an id can't be told
-    apart: all stay, and they connect others by their fingerprints only."""
+    """docs with one row of each group that near fingerprints or similar shingle sets connect: that of
+    the smallest doc_id, of several texts under that id the one whose hash is least, of rows that
+    repeat id and text any one in a fixed order. A null doc_id comes after all others, so a group of
+    rows without ids keeps one of them."""
     rows = written(sketches(docs), "sketches")
-    per = written(rows.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "fingerprints")
+    per = written(rows.groupBy("fp").agg(F.count(F.lit(1)).alias("copies")), "fingerprints")
     linked = components(links(per)).select(F.col("node").alias("fp"), "label")
-    per = written(per.join(linked, "fp", "left").select("fp", "first_id", F.coalesce("label", "fp").alias("label")), "labelled")
-    texts = rows.where("doc_id IS NOT NULL").groupBy("whole").agg(
-        F.min("doc_id").alias("rep_id"), F.first("fp").alias("fp"), F.first("size").alias("size"), F.first("bands").alias("bands")
+    per = written(per.join(linked, "fp", "left").select("fp", F.coalesce("label", "fp").alias("label")), "labelled")
+    texts = rows.groupBy("whole").agg(
+        F.min("key").alias("key"), F.first("fp").alias("fp"), F.first("size").alias("size"), F.first("bands").alias("bands")
     )
-    members = written(texts.join(per.select("fp", "label"), "fp").drop("fp"), "texts")
+    members = written(texts.join(per, "fp").drop("fp"), "texts")
     merged = components(similar_labels(docs, members)).select(F.col("node").alias("label"), F.col("label").alias("root"))
-    grouped = per.join(merged, "label", "left").groupBy(F.coalesce("root", "label").alias("root"))
-    firsts = grouped.agg(F.min("first_id").alias("first_id")).where("first_id IS NOT NULL").select("first_id")
-    kept = docs.join(firsts, F.col("doc_id") == F.col("first_id"), "left_semi").dropDuplicates(["doc_id"])
-    return kept.unionByName(docs.where("doc_id IS NULL"))
+    roots = per.join(merged, "label", "left").select("fp", F.coalesce("root", "label").alias("root"))
+    # Rows by id and text, then the first of each group: minima, combined before they are shuffled.
+    place = F.struct(F.col("doc_id").isNull().alias("late"), "doc_id", "key")
+    per_fp = rows.groupBy("fp").agg(F.min(place).alias("first"))
+    firsts = written(per_fp.join(roots, "fp").groupBy("root").agg(F.min("first").alias("first")).select("first.doc_id", "first.key"), "firsts")
+    copies = rows.groupBy("doc_id", "key").agg(F.count(F.lit(1)).alias("copies"))
+    same = copies["doc_id"].eqNullSafe(firsts["doc_id"]) & (copies["key"] == firsts["key"])
+    fates = copies.join(firsts.withColumn("stays", F.lit(True)), same, "left").select(copies["doc_id"].alias("f_id"), copies["key"].alias("f_key"), "copies", "stays")
+    fates = written(fates.where("stays IS NULL OR copies > 1"), "fates")
+    # What isn't listed stays; the listed are few beside all, so texts are only moved if these are many.
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "doc_id", _text_key().alias("key"))
+    fits = keyed["doc_id"].eqNullSafe(F.col("f_id")) & (keyed["key"] == F.col("f_key"))
+    alone = keyed.join(fates, fits, "left_anti").select("row.*")
+    again = keyed.join(fates.where("stays"), fits, "left_semi")
+    once = again.groupBy("doc_id", "key").agg(F.min_by("row", F.to_json("row")).alias("row")).select("row.*")
+    return alone.unionByName(once)

@@ -21,16 +21,13 @@ def test_similar_texts_with_far_fingerprints(spark):
     fps = [simhash.fingerprint(t) for t in texts]
     assert min((fps[0] ^ fps[1]).bit_count(), (fps[0] ^ fps[2]).bit_count()) > simhash.MAX_DIFFERENT
     docs = spark.createDataFrame([(7, texts[1]), (3, texts[0]), (None, texts[0])], "doc_id long, text string")
-    assert sorted(str(r.doc_id) for r in simhash.keep_first(docs).collect()) == ["3", "None"]
+    assert [r.doc_id for r in simhash.keep_first(docs).collect()] == [3]
     docs = spark.createDataFrame([(3, texts[0]), (7, texts[2])], "doc_id long, text string")
     assert sorted(r.doc_id for r in simhash.keep_first(docs).collect()) == [3, 7]
 
 
-def test_one_of_each_exact_group_stays(spark, monkeypatch):
-    """Every pair of sf0.01 by brute force; small slices make buckets span several cells."""
-    monkeypatch.setattr(simhash, "CELL_SHINGLES", 300)
-    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
-    rows = docs.select("doc_id", "text").collect()
+def least_of_groups(rows):
+    """(the smallest id of each group, how many pairs only their shingles connect), from all pairs."""
     sets, fps = [shingles(r.text) for r in rows], np.array([simhash.fingerprint(r.text) for r in rows], np.uint64)
     up = list(range(len(rows)))
 
@@ -39,17 +36,35 @@ def test_one_of_each_exact_group_stays(spark, monkeypatch):
             v = up[v]
         return v
 
-    missed = 0
+    far = 0
     for i in range(len(rows)):
         near = np.bitwise_count(fps ^ fps[i]) <= simhash.MAX_DIFFERENT
         for j in range(i):
             a, b = len(sets[i]), len(sets[j])
             similar = min(a, b) >= 0.8 * max(a, b) and jaccard(sets[i], sets[j]) >= 0.8
-            missed += similar and not near[j]
+            far += similar and not near[j]
             if near[j] or similar:
                 up[find(i)] = find(j)
-    assert missed > 0
     least = {}
     for i, r in enumerate(rows):
         least[find(i)] = min(r.doc_id, least.get(find(i), r.doc_id))
-    assert sorted(r.doc_id for r in simhash.keep_first(docs).collect()) == sorted(least.values())
+    return list(least.values()), far
+
+
+def test_one_of_each_exact_group_stays(spark, monkeypatch):
+    """Every pair of sf0.01 by brute force; small slices make buckets span several cells."""
+    monkeypatch.setattr(simhash, "CELL_SHINGLES", 300)
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    want, far = least_of_groups(docs.select("doc_id", "text").collect())
+    assert far > 0
+    assert sorted(r.doc_id for r in simhash.keep_first(docs).collect()) == sorted(want)
+
+
+def test_rows_of_one_id_are_told_apart_by_text(spark):
+    a, b, c = (" ".join(f"{x}{i}" for i in range(40)) for x in "abc")
+    rows = [(1, a, "x"), (1, b, "x"), (1, b, "y"), (1, b, "x"), (2, b, "x"), (None, c, "x"), (None, c, "x"), (None, a, "x"), (3, None, "x"), (4, "", "x")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, key string")
+    got = sorted(((str(r.doc_id), r.text, r.key) for r in simhash.keep_first(docs).collect()), key=str)
+    assert got == sorted([("1", a, "x"), ("1", b, "x"), ("None", c, "x"), ("3", None, "x")], key=str)
+    assert simhash.keep_first(docs.limit(0)).collect() == []
+    assert simhash.near_duplicates(docs.limit(0)).collect() == []

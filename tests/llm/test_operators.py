@@ -386,7 +386,7 @@ def test_m_tree_is_exact():
     for q in range(0, 900, 45):
         s = (x @ x[q]).astype(int)
         want = sorted((-v, i) for i, v in enumerate(s.tolist()) if i != q)[:5]
-        assert [(-a, b) for a, b in tree.nearest(x[q], 5, q)] == want
+        assert [(-a, b) for a, b in tree.nearest(x[q], 5, tree.own(x[q], q))] == want
     assert tree.computed < 20 * 900  # the triangle inequality spares most of the distances
 
 
@@ -405,6 +405,17 @@ def test_top_k_on_awkward_rows(spark):
     assert mtree.search(v.limit(0), v).collect() == []
 
 
+def test_rows_that_repeat_a_vec_id_are_queries_and_candidates(spark):
+    rows = [(50, [3.0, 0.0]), (50, [3.0, 0.0]), (50, [1.0, 0.0]), (7, [2.0, 0.0]), (9, [0.0, 1.0])]
+    v = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = sorted(tuple(r) for r in mtree.search(v, v.where("vec_id % 50 = 0"), block_rows=2, query_rows=1).collect())
+    want, ints = [], [(i, [256 * int(x) for x in e]) for i, e in rows]
+    for q in range(3):
+        scores = sorted((-sum(a * b for a, b in zip(ints[q][1], e)), i) for n, (i, e) in enumerate(ints) if n != q)
+        want += [(50, rank, i, -s) for rank, (s, i) in enumerate(scores, 1)]
+    assert got == sorted(want)
+
+
 # --- pages
 
 
@@ -484,6 +495,14 @@ def test_mix_follows_the_report(spark):
     assert len(sizes) == 8 and min(sizes) > 0
 
 
+def test_more_blocks_take_the_same(spark, monkeypatch):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    few = sorted((r.doc_id, r.taken) for r in mixing.report(docs).collect())
+    monkeypatch.setattr(mixing, "BLOCK_DOCUMENTS", 0.01)
+    assert mixing.block_digits(mixing.sizes(docs)) > 2
+    assert sorted((r.doc_id, r.taken) for r in mixing.report(docs).collect()) == few
+
+
 def test_mixing_on_awkward_rows(spark, awkward):
     got = mixing.report(awkward).collect()
     assert len(got) == awkward.count()
