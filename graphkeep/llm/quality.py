@@ -1,17 +1,21 @@
 """Quality classifier: a byte-level convolutional network in numpy.
 
 A text's UTF-8 bytes are cut into overlapping chunks that cover the whole document. Learned
-filters six bytes wide slide over each chunk at every second byte and their responses are
-max-pooled; beside them stands how well the chunk matches itself at the best small shift, which
-no linear filter can see. A small hidden layer turns a chunk's pooled values into a logit, and
-the logits, weighted by the chunks' lengths, combine into one probability.
+filters six bytes wide slide over each chunk at every second byte. Their responses are max-pooled
+over pieces of the chunk, and of these maxima the largest and the smallest are kept: what occurs
+anywhere, and what occurs all along, as it does in text that repeats itself. A small hidden layer
+turns a chunk's pooled values into a logit, and the logits, weighted by the chunks' lengths,
+combine into one probability.
 
 A filter's response is a sum of table entries, one for each pair of bytes, so inference is three
-gathers a position. Training uses a bounded sample of labelled rows (MAX_TRAIN documents of at
-most TRAIN_CHUNKS chunks each, spread over the document); it runs on the driver with a fixed seed.
+gathers a position. Training uses a bounded sample of labelled rows: MAX_TRAIN documents in hash
+order, of each as many as TRAIN_CHUNKS chunks (32 KB), of longer ones spread over the document;
+it runs on the driver with a fixed seed.
 
 Defined results: a null or empty text gets the labelled share of 1; without any labelled row
-every score is 0.5; rows are scored one by one, so null ids and repeated rows pass through.
+every score is 0.5; rows are scored one by one, so null ids and repeated rows pass through; of an
+id that repeats among the labelled documents each row counts, within the limit; an empty table
+gives an empty result; other columns are ignored by report() and kept by keep_good().
 """
 
 from __future__ import annotations
@@ -31,10 +35,10 @@ WIDTH = 6
 STRIDE = 2
 FILTERS = 16
 HIDDEN = 8
-#: Padding counts from 0 to 31 over and over, so that it matches itself at none of these shifts.
-SHIFTS = range(2, 32)
+#: Places of the filters that a piece of a chunk has.
+PIECE = 32
 MAX_TRAIN = 3000
-TRAIN_CHUNKS = 16
+TRAIN_CHUNKS = 64
 MIN_STEPS = 400
 THRESHOLD = 0.3
 
@@ -53,19 +57,6 @@ def chunks(text: str | None) -> tuple[np.ndarray, np.ndarray]:
     return np.lib.stride_tricks.as_strided(padded, (n, CHUNK), (step, 1)).copy(), lengths
 
 
-def self_match(x: np.ndarray, lengths: np.ndarray) -> np.ndarray:
-    """How well a chunk repeats itself: the largest share of bytes that equal the byte some small
-    shift before, taken for each 64-byte piece and averaged over the pieces that hold text."""
-    best = np.zeros((len(x), CHUNK // 64), np.uint8)
-    same = np.zeros(x.shape, np.uint8)
-    for shift in SHIFTS:
-        same[:, :shift] = 0
-        np.equal(x[:, shift:], x[:, :-shift], out=same[:, shift:].view(bool))
-        count = np.bitwise_count(same.view(np.uint64)).reshape(len(x), -1, 8).sum(axis=2, dtype=np.uint8)
-        np.maximum(best, count, out=best)
-    return best.sum(axis=1) / np.minimum(np.maximum(lengths + OVERLAP, 24), CHUNK)
-
-
 class ByteNet:
     """Parameters and the forward and backward passes over chunks."""
 
@@ -73,7 +64,7 @@ class ByteNet:
         g = np.random.default_rng(seed)
         self.p = {
             "filters": g.normal(0, 0.3, (WIDTH, 256, FILTERS)),
-            "hidden": g.normal(0, 0.4, (FILTERS + 1, HIDDEN)),
+            "hidden": g.normal(0, 0.3, (2 * FILTERS, HIDDEN)),
             "hidden_bias": np.zeros(HIDDEN),
             "out": g.normal(0, 0.4, HIDDEN),
             "out_bias": np.zeros(1),
@@ -94,13 +85,49 @@ class ByteNet:
             r += np.take(self.tables[k], pairs[:, k : k + n], axis=0)
         return r
 
-    def pooled(self, x: np.ndarray, lengths: np.ndarray) -> np.ndarray:
-        return np.c_[self.responses(x).max(axis=1), 8 * self_match(x, lengths)]
+    def pooled(self, x: np.ndarray) -> np.ndarray:
+        """Of each filter's maxima over the pieces, the largest and the smallest."""
+        r = self.responses(x)
+        tops = np.maximum.reduceat(r, np.arange(0, r.shape[1], PIECE), axis=1)
+        return np.concatenate([tops.max(axis=1), tops.min(axis=1)], axis=1)
+
+    def places(self, r: np.ndarray) -> np.ndarray:
+        """Where the values that pooled() keeps stand: (chunks, 2 * FILTERS)."""
+        at = np.stack([r[:, a : a + PIECE].argmax(axis=1) + a for a in range(0, r.shape[1], PIECE)], axis=1)
+        tops = np.take_along_axis(r, at, axis=1)
+        pick = lambda best: np.take_along_axis(at, best[:, None, :], axis=1)[:, 0, :]
+        return np.concatenate([pick(tops.argmax(axis=1)), pick(tops.argmin(axis=1))], axis=1)
 
     def chunk_logits(self, pooled: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         h = np.tanh(pooled @ self.p["hidden"] + self.p["hidden_bias"])
         return h @ self.p["out"] + self.p["out_bias"], h
 
+    def gradients(self, x: np.ndarray, n: np.ndarray, owner: np.ndarray, y: np.ndarray) -> tuple[float, dict[str, np.ndarray]]:
+        """(mean logistic loss, its gradient) for documents' chunks; owner: the document of each chunk."""
+        share = n / np.bincount(owner, n)[owner]
+        r = self.responses(x)
+        at = self.places(r)
+        f = np.tile(np.arange(FILTERS), 2)[None, :]
+        rows = np.arange(len(x))[:, None]
+        pooled = r[rows, at, f]
+        logits, h = self.chunk_logits(pooled)
+        z = np.clip(np.bincount(owner, logits * share), -30, 30)
+        p = 1 / (1 + np.exp(-z))
+        loss = float(np.mean(np.logaddexp(0, z) - y * z))
+        d_logit = ((p - y) / len(y))[owner] * share
+        d_h = d_logit[:, None] * self.p["out"][None, :] * (1 - h**2)
+        d_pooled = d_h @ self.p["hidden"].T
+        d_filters = np.zeros_like(self.p["filters"])
+        for k in range(WIDTH):
+            np.add.at(d_filters[k], (x[rows, at * STRIDE + k], np.broadcast_to(f, at.shape)), d_pooled)
+        return loss, {
+            "filters": d_filters,
+            "hidden": pooled.T @ d_h,
+            "hidden_bias": d_h.sum(axis=0),
+            "out": h.T @ d_logit,
+            "out_bias": d_logit.sum(keepdims=True),
+        }
+
     def scores(self, texts: list[str | None], group: int = 256) -> np.ndarray:
         """Probabilities of label 1, a few hundred chunks at a time whatever the texts' lengths."""
         total, weight = np.zeros(len(texts)), np.zeros(len(texts))
@@ -112,7 +139,7 @@ class ByteNet:
             owner = np.repeat([h[0] for h in held], [len(h[2]) for h in held])
             for at in range(0, len(x), group):
                 s = slice(at, at + group)
-                logits, _ = self.chunk_logits(self.pooled(x[s], n[s]))
+                logits, _ = self.chunk_logits(self.pooled(x[s]))
                 np.add.at(total, owner[s], logits * n[s])
                 np.add.at(weight, owner[s], n[s])
 
@@ -143,37 +170,16 @@ def train(examples: list[tuple[np.ndarray, np.ndarray, int]], epochs: int = 8, b
     moments = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in net.p.items()}
     epochs = max(epochs, -(-MIN_STEPS * batch // max(len(examples), 1)))
     step, steps = 0, epochs * -(-len(examples) // batch)
-    own = [self_match(x, n) for x, n, _ in examples]
     for _ in range(epochs):
         order = g.permutation(len(examples))
         for at in range(0, len(order), batch):
             ids = order[at : at + batch]
             x = np.concatenate([examples[i][0] for i in ids])
             n = np.concatenate([examples[i][1] for i in ids])
-            match = np.concatenate([own[i] for i in ids])
             owner = np.repeat(np.arange(len(ids)), [len(examples[i][1]) for i in ids])
             y = np.array([examples[i][2] for i in ids], float)
-            share = n / np.bincount(owner, n)[owner]
             net.compile()
-            r = net.responses(x)
-            top = r.argmax(axis=1)
-            pooled = np.c_[np.take_along_axis(r, top[:, None, :], axis=1)[:, 0, :], 8 * match]
-            logits, h = net.chunk_logits(pooled)
-            p = 1 / (1 + np.exp(-np.clip(np.bincount(owner, logits * share), -30, 30)))
-            d_logit = ((p - y) / len(ids))[owner] * share
-            d_h = d_logit[:, None] * net.p["out"][None, :] * (1 - h**2)
-            d_pooled = (d_h @ net.p["hidden"].T)[:, :FILTERS]
-            d_filters = np.zeros_like(net.p["filters"])
-            rows, f = np.arange(len(x))[:, None], np.arange(FILTERS)[None, :]
-            for k in range(WIDTH):
-                np.add.at(d_filters[k], (x[rows, top * STRIDE + k], f), d_pooled)
-            grads = {
-                "filters": d_filters,
-                "hidden": pooled.T @ d_h,
-                "hidden_bias": d_h.sum(axis=0),
-                "out": h.T @ d_logit,
-                "out_bias": d_logit.sum(keepdims=True),
-            }
+            _, grads = net.gradients(x, n, owner, y)
             step += 1
             rate = 0.02 * (1 - 0.9 * step / steps)
             for name, grad in grads.items():
@@ -192,15 +198,18 @@ def held_out(doc_id: str | Column, modulus: int, remainder: int) -> Column:
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, label: str, held: Column, limit: int) -> DataFrame:
-    """(text, label) of at most limit labelled documents outside the held-out part, in hash order.
+    """(doc_id, text, label) of at most limit labelled documents outside the held-out part, in hash order.
 
     Their ids, at most limit many, are what is broadcast. An id labelled twice counts with its
-    larger label; of documents that repeat an id each is a row, so the limit holds again.
+    larger label; of documents that repeat an id each is a row, and the limit holds for rows again
+    before anything reaches the driver.
     """
     usable = labels.where(F.col("doc_id").isNotNull() & F.col(label).isNotNull() & ~held)
     one = usable.groupBy("doc_id").agg(F.max(label).cast("int").alias("label"))
-    picked = one.orderBy(F.md5(F.col("doc_id").cast("string")), "doc_id").limit(limit)
-    return docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("doc_id", "text", "label")
+    order = F.md5(F.col("doc_id").cast("string"))
+    picked = one.orderBy(order, "doc_id").limit(limit)
+    found = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("doc_id", "text", "label")
+    return found.orderBy(order, "doc_id", F.xxhash64("text")).limit(limit)
 
 
 def fit(docs: DataFrame, labels: DataFrame, label: str, held: Column, limit: int = MAX_TRAIN) -> ByteNet:
@@ -219,7 +228,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str, held: Column, limit: int
     rows = sample.mapInPandas(cut, "doc_id long, label int, x binary, n binary").collect()
     rows.sort(key=lambda r: (r.doc_id, bytes(r.x)))
     return train(
-        [(np.frombuffer(r.x, np.uint8).reshape(-1, CHUNK), np.frombuffer(r.n), r.label) for r in rows[:limit]]
+        [(np.frombuffer(r.x, np.uint8).reshape(-1, CHUNK), np.frombuffer(r.n), r.label) for r in rows]
     )
 
 

@@ -244,6 +244,60 @@ def test_quality_chunks_cover_everything():
         assert joined[:n] == text.encode() and lengths.sum() == n
 
 
+def test_network_equals_a_plain_convolution():
+    """Window by window, filter by filter, over every byte of the text."""
+    net = quality.ByteNet(3)
+    net.compile()
+    texts = ["", "a", "plain words and some more of them", "ab" * 700, "ünïcödé " * 90, "".join(chr(40 + i * i % 80) for i in range(2100))]
+    w = net.p["filters"]
+    for text, got in zip(texts, net.scores(texts)):
+        raw = list(text.encode())
+        if not raw:
+            assert got == net.prior
+            continue
+        step, total = quality.CHUNK - quality.OVERLAP, 0.0
+        count = max(1, -(-(len(raw) - quality.OVERLAP) // step))
+        whole = raw + [i & 31 for i in range(len(raw), count * step + quality.OVERLAP)]
+        for c in range(count):
+            chunk = whole[c * step : c * step + quality.CHUNK]
+            out = [[sum(w[k, chunk[at + k], f] for k in range(quality.WIDTH)) for f in range(quality.FILTERS)] for at in range(0, quality.CHUNK - quality.WIDTH + 1, quality.STRIDE)]
+            tops = [np.max(out[i : i + quality.PIECE], axis=0) for i in range(0, len(out), quality.PIECE)]
+            pooled = np.r_[np.max(tops, axis=0), np.min(tops, axis=0)]
+            logit = np.tanh(pooled @ net.p["hidden"] + net.p["hidden_bias"]) @ net.p["out"] + net.p["out_bias"][0]
+            total += logit * (step if c + 1 < count else len(raw) - c * step)
+        assert got == pytest.approx(1 / (1 + np.exp(-total / len(raw))), abs=1e-4)
+
+
+def test_gradients_equal_differences():
+    net = quality.ByteNet(5)
+    parts = [quality.chunks(t) for t in ("some text to learn from, long enough for a piece or two. " * 12, "xyxyxyxy" * 20)]
+    x, n = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
+    owner, y = np.repeat([0, 1], [len(p[1]) for p in parts]), np.array([1.0, 0.0])
+
+    def loss():
+        net.tables = np.stack([(net.p["filters"][k][:, None, :] + net.p["filters"][k + 1][None, :, :]).reshape(65536, -1) for k in range(0, quality.WIDTH, 2)])
+        return net.gradients(x, n, owner, y)
+
+    grads = loss()[1]
+    rnd = np.random.default_rng(1)
+    for name, grad in grads.items():
+        for at in rnd.permutation(np.argwhere(np.abs(grad) > 1e-4))[:6]:
+            at = tuple(at)
+            old = net.p[name][at]
+            net.p[name][at] = old + 1e-5
+            above = loss()[0]
+            net.p[name][at] = old - 1e-5
+            below = loss()[0]
+            net.p[name][at] = old
+            assert (above - below) / 2e-5 == pytest.approx(grad[at], rel=0.02, abs=1e-5)
+
+
+def test_training_rows_keep_their_limit(spark, awkward, labels):
+    rows = awkward.unionByName(awkward).unionByName(awkward)
+    got = quality.training_rows(rows, labels, "toxic", quality.held_out("doc_id", 4, 2), 2).collect()
+    assert len(got) == 2
+
+
 def test_toxicity_on_held_out_rows(spark):
     sf = "/root/testdata/sf0.01"
     docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
