@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphkeep.model import Delta, Graph
@@ -62,3 +64,42 @@ def query_size(query) -> dict[str, int]:
     if isinstance(found, int):
         return {"size": found, "concat": query.count("concat"), "union": query.count("union"), "star": query.count("star")}
     return found
+
+
+def settled_twice(settled: DataFrame, keys: list[str]) -> DataFrame:
+    """(n): entries that an update settled more than once; each is decided when its distance comes, so none."""
+    return settled.groupBy(*keys).agg(F.count(F.lit(1)).alias("n")).where("n > 1").agg(F.count(F.lit(1)).alias("n"))
+
+
+def rank_changes(before: DataFrame, after: DataFrame) -> DataFrame:
+    """(n): components of both states whose rank differs."""
+    both = before.select("comp", F.col("rank").alias("old")).join(after.select("comp", F.col("rank").alias("new")), "comp")
+    return both.where("old <> new").agg(F.count(F.lit(1)).alias("n"))
+
+
+def spark_cost(spark: SparkSession, action: Callable[[], object]) -> tuple[object, dict[str, int]]:
+    """The action's result, and what it cost: jobs, stages, tasks, rows read, bytes read, shuffled and spilled."""
+    context = spark.sparkContext
+    group = f"cost-{id(action)}"
+    context.setJobGroup(group, "measured")
+    try:
+        out = action()
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", None)
+    tracker = context.statusTracker()
+    jobs = tracker.getJobIdsForGroup(group)
+    stages = {s for j in jobs if (info := tracker.getJobInfo(j)) for s in info.stageIds}
+    store = context._jsc.sc().statusStore()
+    cost = dict.fromkeys(("tasks", "rows_read", "bytes_read", "shuffle_read", "shuffle_written", "spilled"), 0)
+    for s in stages:
+        try:
+            data = store.lastStageAttempt(s)
+        except Exception:  # a stage that was skipped, or whose data are no longer kept
+            continue
+        cost["tasks"] += data.numCompleteTasks()
+        cost["rows_read"] += data.inputRecords()
+        cost["bytes_read"] += data.inputBytes()
+        cost["shuffle_read"] += data.shuffleReadBytes()
+        cost["shuffle_written"] += data.shuffleWriteBytes()
+        cost["spilled"] += data.diskBytesSpilled()
+    return out, {"jobs": len(jobs), "stages": len(stages), **cost}

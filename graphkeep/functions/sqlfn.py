@@ -11,6 +11,7 @@ from pyspark.sql import types as T
 from graphkeep.functions.regex import build_nfa, parse
 from graphkeep.model import Graph
 from graphkeep.operators import scc
+from graphkeep.operators.lowlink import search
 
 
 @F.udtf(returnType="s int, label string, t int, is_final boolean")
@@ -41,6 +42,32 @@ class UnrollPath:
             yield root, i, a, b
 
 
+@F.udtf(returnType="comp bigint, id bigint, num bigint, low bigint, parent bigint")
+class LowLinks:
+    """lowlinks(TABLE(e) PARTITION BY comp) over edges (comp, src, dst): the depth-first numbers and low
+    links of each partition, numbered from 1; a partition has to fit a task."""
+
+    def __init__(self):
+        self.comp, self.edges = None, []
+
+    def eval(self, row):
+        self.comp = row["comp"]
+        self.edges.append((row["src"], row["dst"]))
+        if len(self.edges) > scc.KERNEL_ROWS:
+            raise ValueError(f"a partition has more than {scc.KERNEL_ROWS} edges")
+
+    def terminate(self):
+        if self.edges:
+            found, _, _ = search([], self.edges)
+            for v, (_, num, low, parent) in found.items():
+                yield self.comp, v, num, low, parent
+
+
+#: The same key for all maps of a subgraph, from its edges: an SQL expression, so it stays in the plan.
+CANONICAL_MATCH = """CREATE OR REPLACE TEMPORARY FUNCTION canonical_match(edges ARRAY<STRUCT<s: BIGINT, t: BIGINT>>) RETURNS STRING
+RETURN array_join(transform(array_sort(edges), e -> concat_ws('>', CAST(e.s AS STRING), CAST(e.t AS STRING))), ' ')"""
+
+
 def _word_in_language(labels: pd.Series, regex: pd.Series) -> pd.Series:
     known: dict[str, tuple[re.Pattern, dict[str, str]]] = {}
     found = []
@@ -81,7 +108,10 @@ def merge_intervals_udaf():
 
 
 def register(spark: SparkSession, graph: Graph | None = None) -> None:
-    """rpq_transitions, regex_stats, unroll_path, word_in_language, merge_intervals; views g_vertices and g_edges."""
+    """rpq_transitions, regex_stats, unroll_path, lowlinks, word_in_language, merge_intervals,
+    canonical_match; views g_vertices and g_edges."""
+    spark.udtf.register("lowlinks", LowLinks)
+    spark.sql(CANONICAL_MATCH)
     spark.udtf.register("rpq_transitions", RpqTransitions)
     spark.udtf.register("regex_stats", RegexStats)
     spark.udtf.register("unroll_path", UnrollPath)

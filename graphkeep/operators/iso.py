@@ -4,7 +4,11 @@ State: maps, one row for each label-preserving injective map of the pattern's no
 column for each. An answer is a subgraph, the same for all maps that differ by an automorphism.
 Insertions start a join pipeline at each pattern edge in turn with the inserted edges there, the
 edges before it from the graph without the insertions and those after it from all, so no map is
-found twice; deletions drop the maps that use them.
+found twice; deletions drop the maps that use them, found in one pass over the maps' edges.
+
+With induced only subgraphs count between whose nodes the graph has no further edges. Their maps
+are those of all subgraphs less the ones that an edge outside the pattern spoils, so the state
+keeps all maps and a deletion may bring an answer back.
 """
 
 from __future__ import annotations
@@ -28,10 +32,12 @@ class IsoState:
     maps: DataFrame
     ledges: DataFrame  # edges with both labels
     stats: dict = field(default_factory=dict)
+    induced: bool = False
 
     def answers(self) -> DataFrame:
         """The pattern's nodes as columns and match_key: one map for each subgraph, the least."""
-        return subgraphs(self.maps, self.pattern)
+        maps = unspoilt(self.maps, self.pattern, self.ledges) if self.induced else self.maps
+        return subgraphs(maps, self.pattern)
 
     def aux(self) -> dict[str, DataFrame]:
         return {"maps": self.maps}
@@ -101,22 +107,24 @@ def _single(vertices: DataFrame, p: Pattern) -> DataFrame:
 
 
 def batch(graph: Graph, p: Pattern, induced: bool = False) -> IsoState:
-    """All maps by one left-deep join pipeline that starts at the rarest pattern edge.
-
-    With induced only maps without further edges between their nodes; such a state can't be updated.
-    """
+    """All maps by one left-deep join pipeline that starts at the rarest pattern edge."""
     ledges = cut(labelled(graph), "ledges")
     if p.edges:
         maps = _pipeline(p, p.order(selectivity(ledges, p)[0]), dict.fromkeys(range(len(p.edges)), ledges))
     else:
         maps = _single(graph.vertices, p)
-    if induced:
-        for a in p.labels:
-            for b in p.labels:
-                if (a, b) not in p.edges:
-                    maps = maps.join(ledges.select(F.col("src").alias(a), F.col("dst").alias(b)) if a != b else ledges.where("src = dst").select(F.col("src").alias(a)), [a, b] if a != b else [a], "left_anti")
-        maps = maps.select(*p.labels)
-    return IsoState(graph, p, cut(maps, "iso"), ledges, {"induced": induced})
+    return IsoState(graph, p, cut(maps, "iso"), ledges, {}, induced)
+
+
+def unspoilt(maps: DataFrame, p: Pattern, edges: DataFrame) -> DataFrame:
+    """The maps between whose nodes there is no edge but the pattern's: all pairs of a map's nodes that
+    the pattern doesn't join are looked up at once."""
+    pairs = [(a, b) for a in p.labels for b in p.labels if (a, b) not in p.edges]
+    if not pairs:
+        return maps
+    spare = F.array(*[F.struct(F.col(a).alias("src"), F.col(b).alias("dst")) for a, b in pairs])
+    spoilt = maps.select(*p.labels, F.explode(spare).alias("e")).select(*p.labels, "e.*").join(edges.select("src", "dst"), ["src", "dst"], "left_semi")
+    return maps.join(spoilt.select(*p.labels).distinct(), list(p.labels), "left_anti")
 
 
 def subgraphs(maps: DataFrame, p: Pattern) -> DataFrame:
@@ -136,24 +144,23 @@ def edge_index(state: IsoState) -> DataFrame:
     return state.answers().select("match_key", F.explode(F.array_distinct(pairs)).alias("e")).select("match_key", "e.*")
 
 
-def _without(maps: DataFrame, p: Pattern, deletes: DataFrame) -> DataFrame:
-    for a, b in p.edges:
-        gone = deletes.select(F.col("src").alias(a), F.col("dst").alias(b)) if a != b else deletes.where("src = dst").select(F.col("src").alias(a))
-        maps = maps.join(gone, [a, b] if a != b else [a], "left_anti")
-    return maps.select(*p.labels)
+def _using(maps: DataFrame, p: Pattern, deletes: DataFrame) -> DataFrame:
+    """The maps that use a deleted edge: one pass over their edges."""
+    own = F.array(*[F.struct(F.col(a).alias("src"), F.col(b).alias("dst")) for a, b in p.edges])
+    index = maps.select(*p.labels, F.explode(own).alias("e")).select(*p.labels, "e.*")
+    return index.join(deletes, ["src", "dst"], "left_semi").select(*p.labels).distinct()
 
 
 def apply(state: IsoState, delta: Delta) -> tuple[IsoState, DataFrame]:
     """(new state, change of the subgraphs) after a batch."""
-    if state.stats.get("induced"):
-        raise ValueError("induced matches aren't maintained: a deletion may add some")
     p = state.pattern
     graph = deltas.apply_edges(state.graph, delta)
     inserts = delta.inserts.distinct().join(state.ledges.select("src", "dst"), ["src", "dst"], "left_anti")
     ins = cut(labelled(graph, inserts), "iso-inserts")
     kept = state.ledges.join(delta.deletes, ["src", "dst"], "left_anti").select(*ins.columns)
     every = kept.unionByName(ins)
-    left = _without(state.maps, p, delta.deletes)
+    gone = cut(_using(state.maps, p, delta.deletes), "iso-gone") if p.edges else state.maps.limit(0)
+    left = state.maps.join(gone, list(p.labels), "left_anti").select(*p.labels)
     found = []
     for i in range(len(p.edges)):
         at = {j: ins if j == i else kept if j < i else every for j in range(len(p.edges))}
@@ -162,8 +169,9 @@ def apply(state: IsoState, delta: Delta) -> tuple[IsoState, DataFrame]:
         fresh = delta.new_vertices.join(state.graph.vertices.select("id"), "id", "left_anti")
         found.append(_single(fresh, p))
     came = cut(union_all(found), "iso-came")
-    gone = cut(state.maps.join(left, list(p.labels), "left_anti"), "iso-gone") if p.edges else state.maps.limit(0)
-    after = IsoState(graph, p, left.unionByName(came), every, {"came": came, "gone": gone})
+    after = IsoState(graph, p, left.unionByName(came), every, {"came": came, "gone": gone}, state.induced)
+    if state.induced:
+        return after, cut(deltas.diff(state.answers(), after.answers(), ["match_key"]), "iso-delta")
     return after, change(came, gone, p)
 
 
@@ -190,7 +198,7 @@ def apply_sequential(state: IsoState, updates: list[tuple[str, int, int]], label
         else:
             state, _ = delete(state, src, dst)
         # The next update reads the maps several times.
-        state = IsoState(state.graph, state.pattern, cut(state.maps, "iso"), cut(state.ledges, "ledges"))
+        state = IsoState(state.graph, state.pattern, cut(state.maps, "iso"), cut(state.ledges, "ledges"), {}, state.induced)
     return state, deltas.diff(first.answers(), state.answers(), ["match_key"])
 
 

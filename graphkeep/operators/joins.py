@@ -85,7 +85,8 @@ def full_diff(old: DataFrame, new: DataFrame, keys: list[str]) -> DataFrame:
     b = new.select(*keys, F.struct(F.lit(1).alias("_1"), *values).alias("after"))
     both = a.join(b, keys, "full_outer").where(~F.col("before").eqNullSafe(F.col("after")))
     kind = F.when(F.col("before").isNull(), "add").when(F.col("after").isNull(), "remove").otherwise("replace")
-    return both.withColumn("kind", kind).select(*keys, "kind", F.col("before").dropFields("_1") if values else F.lit(None).alias("before"), F.col("after").dropFields("_1") if values else F.lit(None).alias("after"))
+    sides = [(F.col(c).dropFields("_1") if values else F.lit(None)).alias(c) for c in ("before", "after")]
+    return both.withColumn("kind", kind).select(*keys, "kind", *sides)
 
 
 def grouped_kernel(df: DataFrame, key: str, fn: Callable[[pd.DataFrame], pd.DataFrame], schema: str, max_rows: int) -> DataFrame:

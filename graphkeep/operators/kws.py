@@ -198,7 +198,7 @@ def apply(state: KwsState, delta: Delta) -> tuple[KwsState, DataFrame]:
     )
     nexts = cut(nexts.unionByName(again.where("dist = 0")), "kws-next")
     new = firm.join(recheck, ["node", "kw"], "left_anti").unionByName(nexts.select(*old.columns))
-    after = KwsState(graph, q, new, {"touched": recheck, "affected": aff})
+    after = KwsState(graph, q, new, {"touched": recheck, "affected": aff, "settled": fixed})
     return after, _change(state, after, recheck)
 
 
@@ -261,10 +261,10 @@ def matches(state: KwsState, roots: DataFrame | None = None) -> DataFrame:
     return way.select("root", "kw", "dist", F.col("at").alias("leaf"), "path")
 
 
-def trees(state: KwsState) -> DataFrame:
+def trees(state: KwsState, roots: DataFrame | None = None) -> DataFrame:
     """(root, total, leaves, edges, is_tree): a match's leaf and distance by keyword, its edges, and
-    whether no node has two parents in it."""
-    ways = matches(state)
+    whether no node has two parents in it; of the given roots (column root) only, if there are any."""
+    ways = matches(state, roots)
     pairs = F.transform(
         F.sequence(F.lit(1), F.size("path") - 1),
         lambda i: F.struct(F.element_at("path", i).alias("src"), F.element_at("path", i + 1).alias("dst")),
@@ -280,6 +280,23 @@ def trees(state: KwsState) -> DataFrame:
     return per.withColumn("is_tree", F.size(F.array_distinct(heads)) == F.size(heads))
 
 
+def trees_change(before: KwsState, after: KwsState) -> DataFrame:
+    """Change rows of (root, total, edges, is_tree) after apply(): trees are derived anew only for roots
+    that a chain of next leads from to a touched entry, at most bound hops back."""
+    known = [cut(after.stats["touched"].select("node", "kw").distinct(), "kws-roots")]
+    chains = before.kdist.select("node", "kw", "next").unionByName(after.kdist.select("node", "kw", "next")).where("next IS NOT NULL").distinct()
+    for _ in range(after.query.bound):
+        back = chains.join(known[-1].select(F.col("node").alias("next"), "kw"), ["next", "kw"]).select("node", "kw").distinct()
+        known.append(cut(back.join(union_all(known), ["node", "kw"], "left_anti"), "kws-roots"))
+    roots = union_all(known).select(F.col("node").alias("root")).distinct()
+
+    def derived(state: KwsState) -> DataFrame:
+        some = KwsState(state.graph, state.query, state.kdist)
+        return trees(some, roots).select("root", "total", "edges", "is_tree")
+
+    return cut(deltas.diff(derived(before), derived(after), ["root"]), "kws-trees")
+
+
 def top_k(state: KwsState, k: int) -> DataFrame:
     """The k cheapest roots, ties to the smaller id."""
     return state.answers().orderBy("total", "root").limit(k)

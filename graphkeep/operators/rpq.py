@@ -190,7 +190,7 @@ def apply(state: RpqState, delta: Delta) -> tuple[RpqState, DataFrame]:
     left = kept.join(touched, ENTRY)
     count = _counts(left, kept, product)
     new = cut(old.join(touched, ENTRY, "left_anti").unionByName(count.select(*old.columns)), "pmark")
-    after = RpqState(graph, state.regex, nfa, new, ledges, state.sources, {"affected": aff, "touched": touched})
+    after = RpqState(graph, state.regex, nfa, new, ledges, state.sources, {"affected": aff, "touched": touched, "settled": fixed})
     return after, diff(state, after, moved)
 
 

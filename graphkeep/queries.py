@@ -2,22 +2,25 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from graphkeep import delta as deltas
 from graphkeep import updates
-from graphkeep.functions import measure, reduce
+from graphkeep.functions import measure, reduce, sqlfn
 from graphkeep.functions.pattern import Pattern, pattern
 from graphkeep.functions.regex import build_nfa
-from graphkeep.model import Delta, Graph
+from graphkeep.model import Delta, Graph, edges_of, vertices_of
 from graphkeep.operators import iso, joins, kws, resident, rpq, scc, scc_dynamic, ssrp
-from graphkeep.plans.iterate import cut
+from graphkeep.plans.iterate import cut, shared_dir
 from graphkeep.plans import order
 from graphkeep.plans.locality import ball
 from graphkeep.sources import encode, synthetic
+from graphkeep.streaming import maintain
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -369,7 +372,44 @@ _register("kws_apply_seq", _one_by_one(encode.activity, lambda v, e: resident.Kw
 _register("kws_raise_bound", lambda s, d: kws.raise_bound(_kws_on(_activity(s, d)), 3).answers(), _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_sql("alle", "k", KEYWORDS, 3)))
 _register("kws_at_bound", lambda s, d: kws.at_bound(_kws_on(_activity(s, d)), 1).answers(), _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_sql("alle", "k", KEYWORDS, 1)))
 _register("kws_topk", lambda s, d: kws.top_k(_kws_on(_activity(s, d)), 20), _with(ACTIVITY, "SELECT root, total FROM k ORDER BY total, root LIMIT 20", more=_kws_all))
-_register("kws_trees", lambda s, d: kws.trees(_kws_on(_activity(s, d))).select("root", "total", F.size("edges").alias("n_edges"), "is_tree"))
+_kws_trees = """,
+kn AS (SELECT x.node, x.kw, x.dist, min(y.node) AS next FROM k_k x LEFT JOIN alle ON alle.src = x.node
+  LEFT JOIN k_k y ON y.node = alle.dst AND y.kw = x.kw AND y.dist = x.dist - 1 GROUP BY 1, 2, 3),
+ch(root, kw, loc, d) AS (SELECT k.root, x.kw, k.root, x.dist FROM k JOIN k_k x ON x.node = k.root
+  UNION ALL SELECT c.root, c.kw, n.next, c.d - 1 FROM ch c JOIN kn n ON n.node = c.loc AND n.kw = c.kw WHERE c.d > 0),
+ed AS (SELECT DISTINCT c.root, c.loc AS s, n.next AS t FROM ch c JOIN kn n ON n.node = c.loc AND n.kw = c.kw WHERE c.d > 0)"""
+_register(
+    "kws_trees", lambda s, d: kws.trees(_kws_on(_activity(s, d))).select("root", "total", F.size("edges").alias("n_edges"), "is_tree"),
+    _with(ACTIVITY, """SELECT k.root, k.total, CAST(count(e.s) AS INTEGER) AS n_edges, count(e.t) = count(DISTINCT e.t) AS is_tree
+FROM k LEFT JOIN ed e ON e.root = k.root GROUP BY 1, 2""", more=_kws_all + _kws_trees),
+)
+
+
+def _trees_change(spark: SparkSession, sf_dir: str) -> DataFrame:
+    base, delta = _split(spark, sf_dir)
+    before = _kws_on(base)
+    return kws.trees_change(before, kws.apply(before, delta)[0]).select("root", "total", F.size("edges").alias("n_edges"), "op", "kind")
+
+
+def _trees_of(edges: str, name: str, k: str) -> str:
+    """CTE name (root, total, tree), tree being the sorted edges as text, over the keyword search k."""
+    return f""",
+{name}_n AS (SELECT x.node, x.kw, x.dist, min(y.node) AS next FROM {k}_k x LEFT JOIN {edges} e ON e.src = x.node
+  LEFT JOIN {k}_k y ON y.node = e.dst AND y.kw = x.kw AND y.dist = x.dist - 1 GROUP BY 1, 2, 3),
+{name}_c(root, kw, loc, d) AS (SELECT k.root, x.kw, k.root, x.dist FROM {k} k JOIN {k}_k x ON x.node = k.root
+  UNION ALL SELECT c.root, c.kw, n.next, c.d - 1 FROM {name}_c c JOIN {name}_n n ON n.node = c.loc AND n.kw = c.kw WHERE c.d > 0),
+{name}_e AS (SELECT DISTINCT c.root, c.loc AS s, n.next AS t FROM {name}_c c JOIN {name}_n n ON n.node = c.loc AND n.kw = c.kw WHERE c.d > 0),
+{name} AS (SELECT k.root, k.total, CAST(count(e.s) AS INTEGER) AS n_edges, coalesce(string_agg(concat(e.s, '>', e.t), ' ' ORDER BY e.s, e.t), '') AS tree
+  FROM {k} k LEFT JOIN {name}_e e ON e.root = k.root GROUP BY 1, 2)"""
+
+
+_register(
+    "kws_trees_change", _trees_change,
+    _with(ACTIVITY, """SELECT root, total, n_edges, '-' AS op, CASE WHEN root IN (SELECT root FROM tn) THEN 'replace' ELSE 'remove' END AS kind
+  FROM (SELECT * FROM t0 EXCEPT SELECT * FROM tn)
+UNION ALL SELECT root, total, n_edges, '+', CASE WHEN root IN (SELECT root FROM t0) THEN 'replace' ELSE 'add' END FROM (SELECT * FROM tn EXCEPT SELECT * FROM t0)""",
+          more=_kws_sql("b", "o", KEYWORDS, 2) + _kws_sql("e", "n", KEYWORDS, 2) + _trees_of("b", "t0", "o") + _trees_of("e", "tn", "n")),
+)
 _register("kws_check", lambda s, d: kws.check(kws.apply(_kws_on(_split(s, d)[0]), _split(s, d)[1])[0]), "SELECT CAST(NULL AS BIGINT) AS node, '' AS kw, 0 AS dist, CAST(NULL AS BIGINT) AS next, '' AS side WHERE false")
 for _m, _b in ((2, 1), (3, 2), (4, 3), (5, 4)):
     _kw = ("click", "purchase", "error", "view", "signup")[:_m]
@@ -378,6 +418,7 @@ for _m, _b in ((2, 1), (3, 2), (4, 3), (5, 4)):
 # regular paths
 
 RX = REGEX[5]
+TRADE_REGEX = "BUILDING.(F.BUILDING)*.F.PROMO.NATION_7"
 
 
 def _rpq(step: Callable[[rpq.RpqState, Delta], tuple[rpq.RpqState, DataFrame]], change: bool = False, rho: float = 1.0) -> Query:
@@ -400,8 +441,45 @@ _register("rpq_apply", _rpq(rpq.apply), _with(ACTIVITY, "SELECT u, v FROM r", mo
 _register("rpq_delta", _rpq(rpq.apply, change=True), _with(ACTIVITY, _diff_sql("o", "n", "u, v", ["u", "v"]), more=_rpq_sql("b", "o", RX) + _rpq_sql("e", "n", RX)))
 _register("rpq_apply_seq", _one_by_one(encode.activity, lambda v, e: resident.Rpq(v, e, RX), "u long, v long", tuple), _with(ACTIVITY, "SELECT u, v FROM r", more=_rpq_sql("e", "r", RX)))
 _register("rpq_sources", lambda s, d: rpq.batch(_activity(s, d), REGEX[6], encode.activity(s, d).vertices.where("label = 'signup'").select(F.col("id").alias("u"))).answers(), _with(ACTIVITY, "SELECT u, v FROM r", more=_rpq_sql("alle", "r", REGEX[6], "WHERE v.label = 'signup'")))
-_register("rpq_distances", lambda s, d: rpq.batch(_activity(s, d), RX).distances())
-_register("rpq_supports", lambda s, d: rpq.supports(rpq.batch(_activity(s, d), REGEX[3])))
+
+
+def _marks_sql(edges: str, name: str, regex: str) -> str:
+    """CTE name_w (u, v, s, d): marked entries with their distances, each kept when it is first reached."""
+    rows = ", ".join(f"({s}, '{x}', {t})" for s, x, t in build_nfa(regex).transitions)
+    return f""",
+{name}_q(s, label, t) AS (VALUES {rows}),
+{name}_w(u, v, s, d) USING KEY (u, v, s) AS (
+  SELECT v.id, v.id, t.t, 1 FROM v JOIN {name}_q t ON t.s = 0 AND t.label = v.label
+  UNION SELECT m.u, e.dst, t.t, min(m.d + 1) FROM {name}_w m JOIN {edges} e ON e.src = m.v JOIN v ON v.id = e.dst
+    JOIN {name}_q t ON t.s = m.s AND t.label = v.label
+    WHERE NOT EXISTS (SELECT 1 FROM recurring.{name}_w x WHERE x.u = m.u AND x.v = e.dst AND x.s = t.t) GROUP BY 1, 2, 3)"""
+
+
+_finals = ", ".join(map(str, sorted(build_nfa(RX).finals - {0})))
+_register("rpq_distances", lambda s, d: rpq.batch(_activity(s, d), RX).distances(), _with(ACTIVITY, f"SELECT u, v, CAST(min(d) AS INTEGER) AS dist FROM r_w WHERE s IN ({_finals}) GROUP BY 1, 2", more=_marks_sql("alle", "r", RX)))
+_register(
+    "rpq_supports", lambda s, d: rpq.supports(rpq.batch(_activity(s, d), REGEX[3])),
+    _with(ACTIVITY, """SELECT w.u, w.v, w.s, p.v AS pv, p.s AS ps, p.d + 1 = w.d AS nearer FROM r_w p JOIN alle e ON e.src = p.v JOIN v ON v.id = e.dst
+JOIN r_q t ON t.s = p.s AND t.label = v.label JOIN r_w w ON w.u = p.u AND w.v = e.dst AND w.s = t.t""", more=_marks_sql("alle", "r", REGEX[3])),
+)
+_register("rpq_apply_inserts", _rpq(rpq.apply, rho=float("inf")), _with(ACTIVITY, "SELECT u, v FROM r", rho=float("inf"), more=_rpq_sql("e", "r", RX)))
+_register("rpq_apply_deletes", _rpq(rpq.apply, rho=0.0), _with(ACTIVITY, "SELECT u, v FROM r", rho=0.0, more=_rpq_sql("e", "r", RX)))
+_register("rpq_apply_trade", lambda s, d: _on_trade(s, d, lambda g: rpq.batch(g, TRADE_REGEX), rpq), _with(TRADE, "SELECT u, v FROM r", more=_rpq_sql("e", "r", TRADE_REGEX)))
+_register("kws_apply_trade", lambda s, d: _on_trade(s, d, lambda g: kws.batch(g, kws.KeywordQuery(TRADE_KEYWORDS, 2)), kws), _with(TRADE, "SELECT root, total FROM k", more=_kws_sql("e", "k", TRADE_KEYWORDS, 2)))
+_register("iso_apply_trade", lambda s, d: _on_trade(s, d, lambda g: iso.batch(g, CHAIN), iso), _with(TRADE, f"SELECT {', '.join(CHAIN.labels)}, match_key FROM m", more=_iso_sql("e", "m", CHAIN)))
+_register("scc_apply_synth", lambda s, d: _on_synth(s, scc.batch, scc), _with(SYNTH, "SELECT id, comp FROM c", more=_scc_sql("e", "c")))
+_register("kws_apply_synth", lambda s, d: _on_synth(s, lambda g: kws.batch(g, kws.KeywordQuery(("L01", "L02"), 3)), kws), _with(SYNTH, "SELECT root, total FROM k", more=_kws_sql("e", "k", ("L01", "L02"), 3)))
+
+
+def _on_trade(spark: SparkSession, sf_dir: str, start: Callable, module) -> DataFrame:
+    base, delta = _split(spark, sf_dir, encoding=encode.trade)
+    return module.apply(start(base), delta)[0].answers()
+
+
+def _on_synth(spark: SparkSession, start: Callable, module) -> DataFrame:
+    base, delta = _split(spark, "", encoding=_synth)
+    return module.apply(start(base), delta)[0].answers()
+
 
 # components
 
@@ -546,10 +624,69 @@ def _meas_aff_scc(spark: SparkSession, sf_dir: str) -> DataFrame:
     base, delta = _split(spark, sf_dir)
     before = scc.batch(base)
     after, _ = scc.apply(before, delta)
-    return measure.aff(before.aux(), after.aux())
+    kept = ("comp", "q_edge")
+    return measure.aff({k: before.aux()[k] for k in kept}, {k: after.aux()[k] for k in kept})
 
 
-_register("meas_aff_scc", _meas_aff_scc)
+def _quotient_sql(edges: str, comp: str) -> str:
+    return f"SELECT x.comp AS csrc, y.comp AS cdst, count(*) AS cnt FROM {edges} z JOIN {comp} x ON x.id = z.src JOIN {comp} y ON y.id = z.dst WHERE x.comp <> y.comp GROUP BY 1, 2"
+
+
+def _apart(old: str, new: str) -> str:
+    return f"(SELECT count(*) FROM (SELECT * FROM {old} EXCEPT SELECT * FROM {new})) + (SELECT count(*) FROM (SELECT * FROM {new} EXCEPT SELECT * FROM {old}))"
+
+
+_register(
+    "meas_aff_scc", _meas_aff_scc,
+    _with(ACTIVITY, f"SELECT 'comp' AS kind, {_apart('o', 'n')} AS n UNION ALL SELECT 'q_edge', {_apart('oq', 'nq')}",
+          more=_scc_sql("b", "o") + _scc_sql("e", "n") + f", oq AS ({_quotient_sql('b', 'o')}), nq AS ({_quotient_sql('e', 'n')})"),
+)
+
+
+def _meas_aff_rpq(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The affected area of path queries: marked entries that come or go."""
+    base, delta = _split(spark, sf_dir)
+    before = rpq.batch(base, RX)
+    after, _ = rpq.apply(before, delta)
+    return measure.aff({"pmark": before.pmark.select("u", "v", "s")}, {"pmark": after.pmark})
+
+
+_register("meas_aff_rpq", _meas_aff_rpq, _with(ACTIVITY, f"SELECT 'pmark' AS kind, {_apart('o_m', 'n_m')} AS n", more=_rpq_sql("b", "o", RX) + _rpq_sql("e", "n", RX)))
+
+
+def _meas_settled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    base, delta = _split(spark, sf_dir)
+    twice = [
+        measure.settled_twice(kws.apply(_kws_on(base), delta)[0].stats["settled"], ["node", "kw"]),
+        measure.settled_twice(rpq.apply(rpq.batch(base, RX), delta)[0].stats["settled"], rpq.ENTRY),
+    ]
+    return twice[0].withColumn("kind", F.lit("kws")).unionByName(twice[1].withColumn("kind", F.lit("rpq")))
+
+
+_register("meas_settled_twice", _meas_settled, "SELECT 'kws' AS kind, CAST(0 AS BIGINT) AS n UNION ALL SELECT 'rpq', 0")
+
+
+def _meas_ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    base, delta = _split(spark, sf_dir)
+    before = scc.batch(base)
+    after, _ = scc.apply(before, delta)
+    searched = spark.createDataFrame([(after.stats["windows"], after.stats["searched"], after.stats["ranked"])], "windows long, searched long, ranked long")
+    return measure.rank_changes(before.q_rank, after.q_rank).crossJoin(searched)
+
+
+_register("meas_rank_changes", _meas_ranks)
+
+
+def _meas_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Jobs, stages, tasks, rows and bytes of a batch run and of a batch of updates."""
+    base, delta = _split(spark, sf_dir)
+    before, first = measure.spark_cost(spark, lambda: _kws_on(base))
+    _, second = measure.spark_cost(spark, lambda: kws.apply(before, delta)[1].count())
+    rows = [(what, k, int(v)) for what, cost in (("batch", first), ("apply", second)) for k, v in sorted(cost.items())]
+    return spark.createDataFrame(rows, "what string, cost string, n long")
+
+
+_register("meas_spark_cost", _meas_cost)
 
 
 def _meas_locality(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -653,6 +790,145 @@ def _label_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return iso.labelled(encode.activity(spark, sf_dir)).rollup("slabel", "dlabel").agg(F.count(F.lit(1)).alias("n"))
 
 
+def _validity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each order with the customer's order in whose time (until the next one's date) it falls."""
+    o = encode.table(spark, sf_dir, "orders").select("o_custkey", "o_orderkey", "o_orderdate")
+    days = o.groupBy("o_custkey", "o_orderdate").agg(F.min("o_orderkey").alias("first_key"))
+    until = F.lead("o_orderdate").over(Window.partitionBy("o_custkey").orderBy("o_orderdate"))
+    spans = days.select("o_custkey", "first_key", F.col("o_orderdate").alias("valid_from"), until.alias("valid_to"))
+    return joins.interval_join(o, spans, ["o_custkey"], "o_orderdate", "valid_from", "valid_to").select("o_orderkey", "first_key")
+
+
+_register("rel_interval_join", _validity, "SELECT o_orderkey, min(o_orderkey) OVER (PARTITION BY o_custkey, o_orderdate) AS first_key FROM orders")
+
+
+def _brand_diff(spark: SparkSession, sf_dir: str) -> DataFrame:
+    part = encode.table(spark, sf_dir, "part").select("p_partkey", "p_brand", "p_size")
+    old = part.where("p_size <= 35").select("p_partkey", "p_brand")
+    new = part.where("p_size >= 15").select("p_partkey", F.when(F.col("p_size") % 5 == 0, F.lit("none")).otherwise(F.col("p_brand")).alias("p_brand"))
+    found = joins.full_diff(old, new, ["p_partkey"])
+    return found.select("p_partkey", "kind", F.col("before.p_brand").alias("was"), F.col("after.p_brand").alias("now"))
+
+
+_register(
+    "rel_full_diff", _brand_diff,
+    """WITH o AS (SELECT p_partkey, p_brand FROM part WHERE p_size <= 35),
+n AS (SELECT p_partkey, CASE WHEN p_size % 5 = 0 THEN 'none' ELSE p_brand END AS p_brand FROM part WHERE p_size >= 15)
+SELECT p_partkey, CASE WHEN o.p_brand IS NULL THEN 'add' WHEN n.p_brand IS NULL THEN 'remove' ELSE 'replace' END AS kind, o.p_brand AS was, n.p_brand AS now
+FROM o FULL JOIN n USING (p_partkey) WHERE o.p_brand IS DISTINCT FROM n.p_brand""",
+)
+
+
+def _gaps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = encode.table(spark, sf_dir, "events").select("user_id", "event_id")
+
+    def longest(group: pd.DataFrame) -> pd.DataFrame:
+        ids = group["event_id"].sort_values()
+        return pd.DataFrame({"user_id": group["user_id"].iloc[:1], "gap": [int(ids.diff().max()) if len(ids) > 1 else 0]})
+
+    return joins.grouped_kernel(e, "user_id", longest, "user_id long, gap long", 1_000_000)
+
+
+_register("rel_grouped_kernel", _gaps, "SELECT user_id, coalesce(max(g), 0) AS gap FROM (SELECT user_id, event_id - lag(event_id) OVER (PARTITION BY user_id ORDER BY event_id) AS g FROM events) GROUP BY 1")
+
+
+def _one_hop(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = _activity(spark, sf_dir)
+    start = g.vertices.where(F.col("label").isin(*KEYWORDS)).select(F.col("id").alias("dst"), F.col("label").alias("kw"), F.lit(0).alias("dist"))
+    return joins.relax(start, g.edges, "dst", "src", ["kw"]).select(F.col("dst").alias("node"), "kw", "dist")
+
+
+_register("rel_relax", _one_hop, _plain(ACTIVITY, f"SELECT DISTINCT src AS node, label AS kw, 1 AS dist FROM alle JOIN v ON v.id = dst WHERE label IN {KEYWORDS}"))
+
+
+def _registered(spark: SparkSession, sf_dir: str) -> Graph:
+    g = _activity(spark, sf_dir)
+    sqlfn.register(spark, g)
+    return g
+
+
+def _sql_nfa(spark: SparkSession, sf_dir: str) -> DataFrame:
+    sqlfn.register(spark)
+    return spark.sql(f"SELECT s, label, t, is_final FROM rpq_transitions('{RX}')")
+
+
+_nfa = build_nfa(RX)
+_register("rpq_nfa", _sql_nfa, "SELECT * FROM (VALUES " + ", ".join(f"({a}, '{x}', {b}, {b in _nfa.finals})" for a, x, b in _nfa.transitions) + ") n(s, label, t, is_final)")
+
+
+def _sql_kws(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _registered(spark, sf_dir)
+    return sqlfn.kws_sql(spark, KEYWORDS, 2)
+
+
+_register("sql_kws", _sql_kws, _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_all))
+
+
+def _sql_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The edges of all matches' paths, unrolled by the table function, with how many paths use them."""
+    kws.matches(_kws_on(_registered(spark, sf_dir))).createOrReplaceTempView("g_matches")
+    return spark.sql("SELECT p.src, p.dst, count(*) AS n FROM g_matches m, LATERAL unroll_path(m.root, m.path) p GROUP BY p.src, p.dst")
+
+
+_register("sql_unroll_path", _sql_paths, _with(ACTIVITY, "SELECT c.loc AS src, n.next AS dst, count(*) AS n FROM ch c JOIN kn n ON n.node = c.loc AND n.kw = c.kw WHERE c.d > 0 GROUP BY 1, 2", more=_kws_all + _kws_trees))
+
+
+def _sql_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = _registered(spark, sf_dir)
+    e = iso.labelled(g).select("src", "dst", F.array("slabel", "dlabel").alias("w"))
+    return e.where(F.expr("word_in_language(w, '(view+click).(purchase+error)')")).select("src", "dst")
+
+
+_register("sql_word_in_language", _sql_words, _plain(ACTIVITY, "SELECT src, dst FROM alle JOIN v x ON x.id = src JOIN v y ON y.id = dst WHERE x.label IN ('view', 'click') AND y.label IN ('purchase', 'error')"))
+
+
+def _sql_lowlinks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Members of components with an edge inside, numbered by the table function; one root each."""
+    g = _registered(spark, sf_dir)
+    state = scc.batch(g)
+    scc.classify(state.comp, g.edges).where("csrc = cdst").select(F.col("csrc").alias("comp"), "src", "dst").createOrReplaceTempView("g_inside")
+    return spark.sql("SELECT comp, count(*) AS members, sum(CASE WHEN num = low THEN 1 ELSE 0 END) AS roots FROM lowlinks(TABLE(SELECT comp, src, dst FROM g_inside) PARTITION BY comp) GROUP BY comp")
+
+
+_register("sql_lowlinks", _sql_lowlinks, _with(ACTIVITY, "SELECT comp, count(*) AS members, CAST(1 AS BIGINT) AS roots FROM c GROUP BY comp HAVING count(*) > 1", more=_scc_all))
+
+
+def _sql_canonical(spark: SparkSession, sf_dir: str) -> DataFrame:
+    sqlfn.register(spark)
+    maps = iso.batch(_stored(encode.similarity(spark, sf_dir)), P3).maps
+    pairs = F.array(*[F.struct(F.col(a).alias("s"), F.col(b).alias("t")) for a, b in P3.edges])
+    return maps.select(pairs.alias("e")).select(F.expr("canonical_match(e)").alias("match_key")).groupBy("match_key").agg(F.count(F.lit(1)).alias("maps"))
+
+
+_register("sql_canonical_match", _sql_canonical, _with(SIMILARITY, "SELECT match_key, count(*) AS maps FROM m_k GROUP BY 1", more=_iso_sql("alle", "m", P3)))
+
+
+def _stream_final(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Keyword search after a stream has brought all events as updates of an empty graph."""
+    held = f"{shared_dir(spark).rstrip('/')}/stream-{uuid.uuid4().hex}"
+    encode.table(spark, sf_dir, "events").write.parquet(f"{held}/in")
+    g = Graph(vertices_of(spark, []), edges_of(spark, []))
+    state = _kws_on(g)
+    keeper = maintain.Maintainer(state, maintain.state_store(spark, f"{held}/state", state, 4))
+    maintain.maintain(maintain.steps(maintain.event_stream(spark, f"{held}/in", 1000, "400 days")), keeper, f"{held}/check").awaitTermination()
+    return keeper.state.answers()
+
+
+_register("stream_activity_final", _stream_final, _with(ACTIVITY, "SELECT root, total FROM k", more=_kws_sql("alle", "k", KEYWORDS, 2, f"SELECT id, label, 0 FROM v WHERE label IN {KEYWORDS} AND id IN (SELECT src FROM alle UNION SELECT dst FROM alle)")))
+
+
+def _induced(spark: SparkSession, sf_dir: str) -> DataFrame:
+    base, delta = _split(spark, sf_dir, encoding=encode.similarity)
+    return iso.apply(iso.batch(base, P3, induced=True), delta)[0].answers()
+
+
+_free = [(a, b) for a in P3.labels for b in P3.labels if (a, b) not in P3.edges]
+_register(
+    "iso_induced_apply", _induced,
+    _with(SIMILARITY, f"SELECT {_p3} FROM m WHERE " + " AND ".join(f"NOT EXISTS (SELECT 1 FROM e WHERE e.src = m.{a} AND e.dst = m.{b})" for a, b in _free), more=_iso_sql("e", "m", P3)),
+)
+
+
 def queries() -> dict[str, Query]:
     return dict(_queries)
 

@@ -82,8 +82,8 @@ class StateStore:
         return {(r.tab, r.bucket): r.at for r in rows}
 
     def commit(self, tables: dict[str, DataFrame], touched: dict[str, DataFrame] | None = None, version: int | None = None) -> int:
-        """Writes tables as a new version. With touched (rows whose keys changed) only their buckets are
-        rewritten and the others keep their place. Committing a version that exists changes nothing."""
+        """Writes tables as a new version. Of a table in touched (rows whose keys changed) only their buckets
+        are rewritten and the others keep their place. Committing a version that exists changes nothing."""
         known = self.versions()
         version = (known[-1] + 1 if known else 0) if version is None else version
         if version in known:
@@ -92,8 +92,10 @@ class StateStore:
         for name, df in tables.items():
             b = bucket_of(self.keys[name], self.buckets)
             chosen = list(range(self.buckets))
-            if touched is not None and known:
+            if touched is not None and name in touched and known:
                 chosen = [r.b for r in touched[name].select(b.alias("b")).distinct().collect()]
+            if not chosen:
+                continue
             part = df.withColumn("bucket", b).where(F.col("bucket").isin(chosen)).repartition("bucket")
             part.write.partitionBy("bucket").mode("overwrite").parquet(f"{self.path}/{name}/v={version}")
             places |= {(name, c): version for c in chosen}

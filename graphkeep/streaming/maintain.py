@@ -3,15 +3,19 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from dataclasses import replace
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from graphkeep import policy, updates
+from graphkeep.model import Delta, Graph
+from graphkeep.operators import iso, kws, rpq, scc
+from graphkeep.plans.iterate import cut
 from graphkeep.sources.encode import EVENT_CODES
 from graphkeep.sources.store import StateStore
 
@@ -40,13 +44,23 @@ def event_stream(spark: SparkSession, folder: str, files_per_batch: int = 1, wat
     return e.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"])
 
 
-def steps(events: DataFrame) -> DataFrame:
+def steps(events: DataFrame, idle_seconds: int | None = None) -> DataFrame:
     """(seq, op, src, dst, src_label, dst_label): an insertion for each pair of a user's consecutive
-    events, across micro-batches, in order of time within one; state is each user's last event."""
+    events, across micro-batches, in order of time within one; state is each user's last event.
+
+    With idle_seconds the state of a user goes once the watermark has passed the last event by so
+    much, and the next event starts anew; without, a user's last event is kept for ever.
+    """
     schema = "seq long, op string, src long, dst long, src_label string, dst_label string"
     state = "node long, label string, ts timestamp"
 
+    names = ["seq", "op", "src", "dst", "src_label", "dst_label"]
+
     def run(key: tuple, batches: Iterator[pd.DataFrame], held: GroupState) -> Iterator[pd.DataFrame]:
+        if held.hasTimedOut:
+            held.remove()
+            yield pd.DataFrame([], columns=names)
+            return
         rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
         last = held.get if held.exists else None
         out = []
@@ -55,9 +69,22 @@ def steps(events: DataFrame) -> DataFrame:
                 out.append((r.event_id, "+", last[0], r.node, last[1], r.event_type))
             last = (r.node, r.event_type, r.ts)
         held.update(tuple(last))
-        yield pd.DataFrame(out, columns=["seq", "op", "src", "dst", "src_label", "dst_label"])
+        if idle_seconds is not None:
+            ends = int(pd.Timestamp(last[2]).timestamp() * 1000) + idle_seconds * 1000
+            held.setTimeoutTimestamp(max(ends, held.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame(out, columns=names)
+
+    timeout = GroupStateTimeout.NoTimeout if idle_seconds is None else GroupStateTimeout.EventTimeTimeout
+    return events.groupBy("user_id").applyInPandasWithState(run, schema, state, "append", timeout)
 
-    return events.groupBy("user_id").applyInPandasWithState(run, schema, state, "append", GroupStateTimeout.NoTimeout)
+
+def with_labels(log: DataFrame, vertices: DataFrame) -> DataFrame:
+    """A log, streamed or not, whose missing labels are filled from a static table of vertices (id, label)."""
+    known = vertices.select("id", "label")
+    a = known.select(F.col("id").alias("src"), F.col("label").alias("_a"))
+    b = known.select(F.col("id").alias("dst"), F.col("label").alias("_b"))
+    both = log.join(a, "src", "left").join(b, "dst", "left")
+    return both.withColumns({"src_label": F.coalesce("src_label", "_a"), "dst_label": F.coalesce("dst_label", "_b")}).select(*log.columns)
 
 
 def last_per_edge(log: DataFrame) -> DataFrame:
@@ -83,34 +110,70 @@ def with_expiry(arrivals: DataFrame, seconds: int, ts: str = "ts") -> DataFrame:
     of time; an edge that arrives again before it expires lives on."""
     gone = arrivals.withColumn(ts, F.col(ts) + F.make_interval(secs=F.lit(seconds))).withColumn("op", F.lit("-"))
     both = arrivals.withColumn("op", F.lit("+")).unionByName(gone)
-    from pyspark.sql import Window
-
     later = Window.partitionBy("src", "dst").orderBy(F.col(ts).desc())
     return both.withColumn("live", F.max(F.when(F.col("op") == "+", F.col(ts))).over(Window.partitionBy("src", "dst").orderBy(ts))).where(
         (F.col("op") == "+") | (F.col("live") + F.make_interval(secs=F.lit(seconds)) <= F.col(ts))
     ).drop("live")
 
 
+#: Tables of a stored state and the columns they are bucketed by.
+STORED = {"vertices": "id", "edges": "src", "kdist": "node", "pmark": "v", "comp": "id", "q_edge": "csrc", "q_rank": "comp", "maps": None}
+
+
+def state_store(spark: SparkSession, path: str, state, buckets: int = 16) -> StateStore:
+    """A store for a state's graph and tables."""
+    keys = {name: STORED[name] or df.columns[0] for name, df in _tables(state).items()}
+    return StateStore(spark, path, keys, buckets)
+
+
+def _tables(state) -> dict[str, DataFrame]:
+    return {"vertices": state.graph.vertices, "edges": state.graph.edges, **state.aux()}
+
+
+def restored(state, store: StateStore):
+    """The state as of the store's newest version: graph and tables are read from it, so plans don't
+    grow from batch to batch and a restarted stream goes on where it ended."""
+    held = {name: store.load(name, df.schema) for name, df in _tables(state).items()}
+    graph = Graph(held.pop("vertices"), held.pop("edges"))
+    more = {}
+    if isinstance(state, rpq.RpqState):
+        more["ledges"] = rpq.labelled(graph)
+    elif isinstance(state, iso.IsoState):
+        more["ledges"] = iso.labelled(graph)
+    elif isinstance(state, scc.SccState):
+        more["cert"] = None
+    return replace(state, graph=graph, stats={}, **held, **more)
+
+
 class Maintainer:
-    """Holds a state and applies each micro-batch of a log to it; a batch id seen before is skipped."""
+    """Holds a state and applies each micro-batch of a log to it; a batch id seen before is skipped.
+
+    With a store (see state_store()) each batch is committed with its graph, tables and number, only
+    buckets of changed edges, vertices and entries being written, and the next batch starts from what
+    was committed. A new Maintainer over a store that has versions goes on from the newest.
+    """
 
     def __init__(self, state, store: StateStore | None = None, how: str = "auto", on_change: Callable[[DataFrame, int], None] | None = None):
         self.state, self.store, self.how, self.on_change = state, store, how, on_change
         self.seen = -1
         self.changes: list[tuple[int, int]] = []
+        if store is not None and (known := store.versions()):
+            self.state, self.seen = restored(state, store), known[-1]
 
     def apply_batch(self, log: DataFrame, batch_id: int) -> None:
         if batch_id <= self.seen:
             return
         delta = updates.normalize(self.state.graph, last_per_edge(log))
-        from graphkeep.model import Delta
-        from graphkeep.plans.iterate import cut
-
         delta = Delta(cut(delta.inserts, "stream-ins"), cut(delta.deletes, "stream-del"), cut(delta.new_vertices, "stream-new"))
         self.state, change = policy.maintain(self.state, delta, self.how)
+        change = cut(change, "stream-change")
         if self.store is not None:
-            self.store.commit(self.state.aux(), version=batch_id)
             self.store.append_delta(change, batch_id)
+            touched = {"edges": delta.inserts.unionByName(delta.deletes), "vertices": delta.new_vertices}
+            if isinstance(self.state, kws.KwsState) and "touched" in self.state.stats:
+                touched["kdist"] = self.state.stats["touched"]
+            self.store.commit(_tables(self.state), touched, version=batch_id)
+            self.state = restored(self.state, self.store)
         if self.on_change is not None:
             self.on_change(change, batch_id)
         self.changes.append((batch_id, change.count()))
