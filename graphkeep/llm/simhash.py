@@ -355,23 +355,38 @@ def similar_groups(labels: np.ndarray, sets: list[np.ndarray], least: float = CO
     return edges
 
 
-def _similar_in_cell(cell: pd.DataFrame) -> pd.DataFrame:
-    return pd.DataFrame(similar_groups(cell["label"].to_numpy(), cell["shingles"].tolist()), columns=["a", "b"]).astype("int64")
+def _similar_in_cells(cells: pd.DataFrame) -> pd.DataFrame:
+    out = []
+    for _, cell in cells.groupby(["band", "i", "j"], sort=False):
+        if cell["label"].iloc[0] != cell["label"].iloc[-1] or cell["label"].nunique() > 1:
+            out += similar_groups(cell["label"].to_numpy(), cell["shingles"].tolist())
+    return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
 
 
 def similar_labels(docs: DataFrame, members: DataFrame) -> DataFrame:
-    """Edges (a, b) of labels that similar texts connect. members: (whole, key, size, bands, label), a row for each text."""
+    """Edges (a, b) of labels that similar texts connect. members: (whole, key, size, bands, label), a row for each text.
+
+    Texts that are alike agree in many bands, so bands that hold the same texts, told by their number
+    and two sums of hashes, are searched once.
+    """
     dealt = members.select("whole", "key", "size", "label", F.explode("bands").alias("band"))
     mixed = dealt.groupBy("band").agg(
-        F.min("label").alias("lo"), F.max("label").alias("hi"), F.ceil(F.sum("size") / CELL_SHINGLES).alias("slices")
+        F.min("label").alias("lo"), F.max("label").alias("hi"), F.sum("size").alias("held"), F.count(F.lit(1)).alias("n"),
+        F.bit_xor(F.xxhash64("whole")).alias("x"), F.bit_xor(F.xxhash64("whole", F.lit(1))).alias("y"),
     ).where("lo <> hi")
+    mixed = mixed.groupBy("lo", "hi", "held", "n", "x", "y").agg(F.min("band").alias("band"))
+    mixed = written(mixed.select("band", "held", F.ceil(F.col("held") / CELL_SHINGLES).alias("slices")), "bands")
     own = F.pmod(F.xxhash64("whole"), F.col("slices"))
     meets = F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("slices") - 1))
     cells = dealt.join(mixed.select("band", "slices"), "band").select("*", own.alias("own"), meets.alias("other"))
     cells = written(cells.select("whole", "key", "label", "band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j")), "cells")
     wanted = docs.withColumn("key", _text_key()).join(cells.select("key").distinct(), "key", "left_semi")
     sets = _shingle_sets(wanted).dropDuplicates(["whole"])
-    found = cells.drop("key").join(sets, "whole").groupBy("band", "i", "j").applyInPandas(_similar_in_cell, "a long, b long")
+    # Small cells share a call of Python; a call holds a few times CELL_SHINGLES in all.
+    total = mixed.agg(F.sum(F.col("held") * F.col("slices"))).first()[0] or 0
+    calls = max(4 * docs.sparkSession.sparkContext.defaultParallelism, -(-int(total) // CELL_SHINGLES))
+    call = F.pmod(F.xxhash64("band", "i", "j"), F.lit(calls).cast("bigint"))
+    found = cells.drop("key").join(sets, "whole").groupBy(call.alias("call")).applyInPandas(_similar_in_cells, "a long, b long")
     return written(found.distinct(), "similar")
 
 
