@@ -9,7 +9,8 @@ NAMES = [
     "enc_activity_edges", "enc_trade_edges", "enc_web_edges", "enc_dialogue_edges", "enc_corpus_edges", "enc_geography_edges",
     "enc_synth_edges", "enc_similarity_edges", "upd_split_deletes", "upd_support", "d_neighbor_1", "kws_delta", "rpq_size4",
     "scc_quotient", "iso_family3", "iso_delta", "rel_asof_join", "rel_range_join", "rel_salted_join", "rel_top_k",
-    "rel_merge_intervals", "rel_sessions", "rel_label_rollup", "meas_ball",
+    "rel_merge_intervals", "rel_sessions", "rel_label_rollup", "meas_ball", "rel_interval_join", "rel_full_diff", "rel_grouped_kernel",
+    "rel_relax", "rpq_nfa", "sql_kws", "sql_lowlinks", "sql_word_in_language", "kws_apply_seq", "iso_apply_seq", "scc_apply_seq",
 ]
 
 
