@@ -1,10 +1,12 @@
 """URL filters: an as-of join of captures with dated list entries.
 
-DataFrame functions only. Additions and removals of a list entry become validity intervals; a
-capture is judged by the entries that were active when it was fetched. A capture offers its host,
-each parent domain and each path prefix as keys, so every match is an equality, and the interval
-test is a filter on it. Captures are made distinct by URL and time before the join, so a hot host
-or a page fetched over and over costs one row; Spark's skew join splits what remains.
+DataFrame functions only. Additions and removals of a list entry become validity intervals, and a
+key's intervals its timeline, one row of the list (at most one interval a day and verdict). A
+capture is judged by the entries that were active when it was fetched: it offers its host, each
+parent domain and each path prefix as keys, so every match is an equality that yields one row, and
+the interval of the timeline that holds the capture's time decides. Captures are made distinct by
+URL and time before the join, so a hot host or a page fetched over and over costs one row; Spark's
+skew join splits what remains.
 
 Of the entries active for a capture the most specific one decides: a path before a host, a longer
 key before a shorter one, and at equal keys "allow" before "block".
@@ -65,20 +67,28 @@ def intervals(changes: DataFrame) -> DataFrame:
     return following.where("action = 'add'").select("key", "verdict", F.col("day").alias("valid_from"), "valid_to")
 
 
+def timelines(changes: DataFrame) -> DataFrame:
+    """(key, spans): each key's validity intervals in order of time."""
+    span = F.struct("valid_from", "valid_to", "verdict")
+    return intervals(changes).groupBy("key").agg(F.array_sort(F.collect_list(span)).alias("spans"))
+
+
 def judge(captures: DataFrame, changes: DataFrame, url: str = "url", fetched: str = "fetched_on") -> DataFrame:
     """captures with url_verdict ("keep", "block", "allow", "unknown") and url_entry, the key that decided."""
     seen = captures.select(F.col(url).alias("j_url"), F.col(fetched).alias("j_at")).distinct()
     known = seen.where("j_url IS NOT NULL AND j_at IS NOT NULL").withColumn("j_keys", keys(F.col("j_url")))
     offered = known.select("j_url", "j_at", F.explode("j_keys").alias("j_key"))
-    valid = intervals(changes)
-    active = (F.col("j_at") >= F.col("valid_from")) & (F.col("valid_to").isNull() | (F.col("j_at") < F.col("valid_to")))
-    hits = offered.join(valid, (F.col("j_key") == F.col("key")) & active)
+    lines = timelines(changes)
+    at = F.col("j_at")
+    active = F.filter("spans", lambda s: (at >= s["valid_from"]) & (s["valid_to"].isNull() | (at < s["valid_to"])))
+    best = F.array_max(F.transform(active, lambda s: F.struct((s["verdict"] == "allow").alias("allow"), s["verdict"].alias("verdict"))))
+    hits = offered.join(lines, F.col("j_key") == F.col("key")).withColumn("best", best).where("best IS NOT NULL")
     rank = F.struct(
         F.contains("key", F.lit("/")).alias("is_path"),
         F.length("key").alias("long"),
-        (F.col("verdict") == "allow").alias("allow"),
+        F.col("best.allow").alias("allow"),
         F.col("key").alias("key"),
-        F.col("verdict").alias("verdict"),
+        F.col("best.verdict").alias("verdict"),
     )
     decided = hits.groupBy("j_url", "j_at").agg(F.max(rank).alias("j_top"))
     joined = captures.drop("url_verdict", "url_entry").join(
@@ -150,9 +160,9 @@ iv AS (
   UNION SELECT h, 'allow', 240, 9999 FROM hosts WHERE d = '3'),
 k AS (
   SELECT page_id, url, fetched_on, array_to_string(string_split(h, '.')[i:], '.') AS key
-    FROM cap, range(1, 40) r(i) WHERE h <> '' AND i <= len(string_split(h, '.'))
+    FROM cap, unnest(range(1, len(string_split(h, '.')) + 1)) r(i) WHERE h <> ''
   UNION SELECT page_id, url, fetched_on, concat(h, '/', array_to_string(steps[1:i], '/'))
-    FROM cap, range(1, 40) r(i) WHERE h <> '' AND i <= len(steps)),
+    FROM cap, unnest(range(1, len(steps) + 1)) r(i) WHERE h <> ''),
 hit AS (SELECT k.page_id, k.key, iv.verdict,
     row_number() OVER (PARTITION BY k.page_id ORDER BY contains(k.key, '/') DESC, length(k.key) DESC, (verdict = 'allow') DESC) AS r
   FROM k JOIN iv ON k.key = iv.key AND datediff('day', DATE '2024-01-01', fetched_on) >= a AND datediff('day', DATE '2024-01-01', fetched_on) < b)
