@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from graphkeep import delta as deltas
 from graphkeep.model import Delta, Graph, delta_of
 from graphkeep.operators.lowlink import components_of, search
-from graphkeep.plans.iterate import LOCAL_ROWS, cut, cut_counted, union_all
+from graphkeep.plans.iterate import LOCAL_ROWS, cut, cut_counted, held_rows, union_all
 from graphkeep.plans.order import merge_intervals, numbered, previous
 
 #: Rows (nodes and edges) that a sequential search takes in one task at most.
@@ -89,11 +89,14 @@ def _sizes(grouped: list[DataFrame], key: str) -> DataFrame:
     return union_all(parts).groupBy(key).agg(F.sum("rows").cast("bigint").alias("rows"))
 
 
-def _too_large(grouped: list[DataFrame], key: str) -> tuple[DataFrame, int, int]:
+def _too_large(grouped: list[DataFrame], key: str) -> tuple[DataFrame | None, int, int]:
     """(the groups that don't fit a task, how many these are, rows of all groups)."""
-    sizes = cut(_sizes(grouped, key), "scc-sizes")
-    large, n = cut_counted(sizes.where(F.col("rows") > KERNEL_ROWS).select(key), "scc-large")
-    return large, n, sizes.agg(F.sum("rows")).first()[0] or 0
+    held = [held_rows(x) for x in grouped]
+    if None not in held and sum(held) <= KERNEL_ROWS:
+        return None, 0, sum(held)
+    sizes = _sizes(grouped, key)
+    rows, n = sizes.agg(F.sum("rows"), F.count(F.when(F.col("rows") > KERNEL_ROWS, 1))).first()
+    return cut(sizes.where(F.col("rows") > KERNEL_ROWS).select(key), "scc-large") if n else None, n, rows or 0
 
 
 def _bin(key: str, rows: int) -> Column:

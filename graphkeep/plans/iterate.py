@@ -76,6 +76,12 @@ def _local(like: DataFrame, rows: pa.Table) -> DataFrame:
     return out
 
 
+def held_rows(df: DataFrame) -> int | None:
+    """How many rows a result has that cut() holds as a local relation; None of any other."""
+    rows = getattr(df, "_held_rows", None)
+    return None if rows is None else rows.num_rows
+
+
 def union_all(frames: list[DataFrame]) -> DataFrame:
     """The union by name. Local relations that are small together become one, so that a long loop's
     union doesn't fall into many tiny tasks."""

@@ -6,7 +6,7 @@ ranges hold is one row a range. Results of up to LOCAL_ROWS rows are ordered by
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window, WindowSpec
 from pyspark.sql import functions as F
 
 from graphkeep.plans.iterate import LOCAL_ROWS, cut, cut_counted
@@ -41,17 +41,28 @@ def merge_intervals(spans: DataFrame) -> DataFrame:
     """(lo, hi) of the unions of overlapping intervals, by a running maximum in order of lo."""
     rows, n = cut_counted(spans.select("lo", "hi"), "spans")
     if n <= LOCAL_ROWS:
-        placed = rows.withColumn("_part", F.lit(0))
-    else:
-        placed = _ranged(rows, ["lo"], "spans")
-    order = Window.partitionBy("_part").orderBy("lo", "hi")
-    tops = placed.groupBy("_part").agg(F.max("hi").alias("_top"))
+        return _merged(rows, Window.orderBy("lo", "hi"), F.lit(None).cast("bigint"), F.lit(0))
+    placed = _ranged(rows, ["lo"], "spans")
+    within = Window.partitionBy("_part").orderBy("lo", "hi")
     earlier = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
-    tops = F.broadcast(tops.select("_part", F.max("_top").over(earlier).alias("_above")))
-    reach = F.greatest(F.max("hi").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.col("_above"))
-    starts = placed.join(tops, "_part").withColumn("_reach", reach)
-    starts = starts.withColumn("_s", F.when(F.col("_reach").isNull() | (F.col("lo") > F.col("_reach")), 1).otherwise(0))
-    begun = starts.groupBy("_part").agg(F.sum("_s").alias("_begun"))
-    begun = F.broadcast(begun.select("_part", F.coalesce(F.sum("_begun").over(earlier), F.lit(0)).alias("_base")))
-    grouped = starts.join(begun, "_part").withColumn("_g", F.col("_base") + F.sum("_s").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    return grouped.groupBy("_g").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).select("lo", "hi")
+    tops = placed.groupBy("_part").agg(F.max("hi").alias("_top"))
+    tops = F.broadcast(tops.select("_part", F.max("_top").over(earlier).alias("_above")))  # a row for each range
+    starts = cut(_started(placed.join(tops, "_part"), within, F.col("_above")), "spans", small=False)
+    begun = starts.groupBy("_part").agg(F.sum("_s").alias("_n"))
+    begun = F.broadcast(begun.select("_part", F.coalesce(F.sum("_n").over(earlier), F.lit(0)).alias("_base")))
+    return _grouped(starts.join(begun, "_part"), within, F.col("_base"))
+
+
+def _started(spans: DataFrame, order: WindowSpec, above: Column) -> DataFrame:
+    """spans with _s, 1 where none before reaches as far; above is the highest end of earlier ranges."""
+    reach = F.greatest(F.max("hi").over(order.rowsBetween(Window.unboundedPreceding, -1)), above)
+    return spans.withColumn("_reach", reach).withColumn("_s", F.when(F.col("_reach").isNull() | (F.col("lo") > F.col("_reach")), 1).otherwise(0))
+
+
+def _grouped(started: DataFrame, order: WindowSpec, base: Column) -> DataFrame:
+    numbered = started.withColumn("_g", base + F.sum("_s").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    return numbered.groupBy("_g").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).select("lo", "hi")
+
+
+def _merged(spans: DataFrame, order: WindowSpec, above: Column, base: Column) -> DataFrame:
+    return _grouped(_started(spans, order, above), order, base)
