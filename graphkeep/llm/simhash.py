@@ -364,12 +364,13 @@ def _similar_in_cells(cells: pd.DataFrame) -> pd.DataFrame:
 
 
 def similar_labels(docs: DataFrame, members: DataFrame) -> DataFrame:
-    """Edges (a, b) of labels that similar texts connect. members: (whole, key, size, bands, label), a row for each text.
+    """Edges (a, b) of labels that similar texts connect. members: (whole, rep, size, bands, label), a row for
+    each text; rep is the id and the text's hash of one of its rows.
 
     Texts that are alike agree in many bands, so bands that hold the same texts, told by their number
     and two sums of hashes, are searched once.
     """
-    dealt = members.select("whole", "key", "size", "label", F.explode("bands").alias("band"))
+    dealt = members.select("whole", "size", "label", F.explode("bands").alias("band"))
     mixed = dealt.groupBy("band").agg(
         F.min("label").alias("lo"), F.max("label").alias("hi"), F.sum("size").alias("held"), F.count(F.lit(1)).alias("n"),
         F.bit_xor(F.xxhash64("whole")).alias("x"), F.bit_xor(F.xxhash64("whole", F.lit(1))).alias("y"),
@@ -379,17 +380,27 @@ def similar_labels(docs: DataFrame, members: DataFrame) -> DataFrame:
     own = F.pmod(F.xxhash64("whole"), F.col("slices"))
     meets = F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("slices") - 1))
     cells = dealt.join(mixed.select("band", "slices"), "band").select("*", own.alias("own"), meets.alias("other"))
-    cells = written(cells.select("whole", "key", "label", "band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j")), "cells")
-    wanted = docs.withColumn("key", _text_key()).join(cells.select("key").distinct(), "key", "left_semi")
+    cells = written(cells.select("whole", "label", "band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j")), "cells")
+    # Written, so that its size is known before texts are moved to meet it.
+    reps = written(members.join(cells.select("whole").distinct(), "whole", "left_semi").select("rep.doc_id", "rep.key").distinct(), "reps")
+    # By id and text, so that copies of a text are not dealt to one task.
+    wanted = _rows_of(docs.select("doc_id", "text", _text_key().alias("key")), reps, "left_semi")
     sets = _shingle_sets(wanted).dropDuplicates(["whole"])
     # Small cells share a call of Python; a call holds a few times CELL_SHINGLES in all.
     total = mixed.agg(F.sum(F.col("held") * F.col("slices"))).first()[0] or 0
     calls = max(4 * docs.sparkSession.sparkContext.defaultParallelism, -(-int(total) // CELL_SHINGLES))
     call = F.pmod(F.xxhash64("band", "i", "j"), F.lit(calls).cast("bigint"))
-    found = cells.drop("key").join(sets, "whole").groupBy(call.alias("call")).applyInPandas(_similar_in_cells, "a long, b long")
+    found = cells.join(sets, "whole").groupBy(call.alias("call")).applyInPandas(_similar_in_cells, "a long, b long")
     return written(found.distinct(), "similar")
 
 
+def _rows_of(rows: DataFrame, listed: DataFrame, how: str) -> DataFrame:
+    """rows (with doc_id and key) joined with those listed by doc_id and key; Spark broadcasts the list
+    while its size, which is that of a written table, is under the session's threshold."""
+    names = listed.select(F.col("doc_id").alias("_id"), F.col("key").alias("_key"))
+    return rows.join(names, rows["doc_id"].eqNullSafe(names["_id"]) & (rows["key"] == names["_key"]), how)
+
+
 def keep_first(docs: DataFrame) -> DataFrame:
     """docs with one row of each group that near fingerprints or similar shingle sets connect: that of
     the smallest doc_id, of several texts under that id the one whose hash is least, of rows that
@@ -399,24 +410,22 @@ def keep_first(docs: DataFrame) -> DataFrame:
     per = written(rows.groupBy("fp").agg(F.count(F.lit(1)).alias("copies")), "fingerprints")
     linked = components(links(per)).select(F.col("node").alias("fp"), "label")
     per = written(per.join(linked, "fp", "left").select("fp", F.coalesce("label", "fp").alias("label")), "labelled")
+    place = F.struct(F.col("doc_id").isNull().alias("late"), "doc_id", "key")
     texts = rows.groupBy("whole").agg(
-        F.min("key").alias("key"), F.first("fp").alias("fp"), F.first("size").alias("size"), F.first("bands").alias("bands")
+        F.min(place).alias("rep"), F.first("fp").alias("fp"), F.first("size").alias("size"), F.first("bands").alias("bands")
     )
     members = written(texts.join(per, "fp").drop("fp"), "texts")
     merged = components(similar_labels(docs, members)).select(F.col("node").alias("label"), F.col("label").alias("root"))
     roots = per.join(merged, "label", "left").select("fp", F.coalesce("root", "label").alias("root"))
     # Rows by id and text, then the first of each group: minima, combined before they are shuffled.
-    place = F.struct(F.col("doc_id").isNull().alias("late"), "doc_id", "key")
     per_fp = rows.groupBy("fp").agg(F.min(place).alias("first"))
     firsts = written(per_fp.join(roots, "fp").groupBy("root").agg(F.min("first").alias("first")).select("first.doc_id", "first.key"), "firsts")
     copies = rows.groupBy("doc_id", "key").agg(F.count(F.lit(1)).alias("copies"))
     same = copies["doc_id"].eqNullSafe(firsts["doc_id"]) & (copies["key"] == firsts["key"])
-    fates = copies.join(firsts.withColumn("stays", F.lit(True)), same, "left").select(copies["doc_id"].alias("f_id"), copies["key"].alias("f_key"), "copies", "stays")
+    fates = copies.join(firsts.withColumn("stays", F.lit(True)), same, "left").select(copies["doc_id"], copies["key"], "copies", "stays")
     fates = written(fates.where("stays IS NULL OR copies > 1"), "fates")
-    # What isn't listed stays; the listed are few beside all, so texts are only moved if these are many.
     keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "doc_id", _text_key().alias("key"))
-    fits = keyed["doc_id"].eqNullSafe(F.col("f_id")) & (keyed["key"] == F.col("f_key"))
-    alone = keyed.join(fates, fits, "left_anti").select("row.*")
-    again = keyed.join(fates.where("stays"), fits, "left_semi")
+    alone = _rows_of(keyed, fates, "left_anti").select("row.*")
+    again = _rows_of(keyed, fates.where("stays"), "left_semi")
     once = again.groupBy("doc_id", "key").agg(F.min_by("row", F.to_json("row")).alias("row")).select("row.*")
     return alone.unionByName(once)
