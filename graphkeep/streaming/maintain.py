@@ -150,14 +150,16 @@ class Maintainer:
 
     With a store (see state_store()) each batch is committed with its graph, tables and number, only
     buckets of changed edges, vertices and entries being written, and the next batch starts from what
-    was committed. A new Maintainer over a store that has versions goes on from the newest.
+    was committed. A new Maintainer over a store that has versions goes on from the newest. A store
+    without keys for the graph only records the state's own tables and can't be gone on from.
     """
 
     def __init__(self, state, store: StateStore | None = None, how: str = "auto", on_change: Callable[[DataFrame, int], None] | None = None):
         self.state, self.store, self.how, self.on_change = state, store, how, on_change
         self.seen = -1
         self.changes: list[tuple[int, int]] = []
-        if store is not None and (known := store.versions()):
+        self.whole = store is not None and {"vertices", "edges"} <= store.keys.keys()
+        if self.whole and (known := store.versions()):
             self.state, self.seen = restored(state, store), known[-1]
 
     def apply_batch(self, log: DataFrame, batch_id: int) -> None:
@@ -172,8 +174,10 @@ class Maintainer:
             touched = {"edges": delta.inserts.unionByName(delta.deletes), "vertices": delta.new_vertices}
             if isinstance(self.state, kws.KwsState) and "touched" in self.state.stats:
                 touched["kdist"] = self.state.stats["touched"]
-            self.store.commit(_tables(self.state), touched, version=batch_id)
-            self.state = restored(self.state, self.store)
+            held = {name: df for name, df in _tables(self.state).items() if name in self.store.keys}
+            self.store.commit(held, touched, version=batch_id)
+            if self.whole:
+                self.state = restored(self.state, self.store)
         if self.on_change is not None:
             self.on_change(change, batch_id)
         self.changes.append((batch_id, change.count()))
