@@ -93,6 +93,13 @@ def test_sql_functions(spark, graph, listed):
     assert listed(sqlfn.rpq_sql(spark, regex, 8)) == listed(rpq.batch(graph, regex).distances().where("dist <= 8").select("u", "v"))
 
 
+def test_keyword_sql_on_more_than_a_million_walks(spark, listed):
+    n, edges = 300, [(i, (i + j) % 300) for i in range(300) for j in range(1, 62)]
+    g = Graph(vertices_of(spark, [(i, "ab"[i % 2]) for i in range(n)]), edges_of(spark, edges))
+    sqlfn.register(spark, g)
+    assert listed(sqlfn.kws_sql(spark, ("a", "b"), 2)) == listed(kws.batch(g, kws.KeywordQuery(("a", "b"), 2)).answers())
+
+
 def test_stream_reaches_the_batch_answer(spark, graph, sf_dir, listed, tmp_path):
     events = spark.read.parquet(f"{sf_dir}/events.parquet").orderBy("ts", "event_id").coalesce(1).collect()
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
