@@ -145,3 +145,16 @@ def test_induced_patterns_are_maintained(spark, listed):
         old = {r.match_key for r in before.answers().collect()}
         rows = change.collect()
         assert (old - {r.match_key for r in rows if r.op == "-"}) | {r.match_key for r in rows if r.op == "+"} == {r.match_key for r in after.answers().collect()}
+
+
+@pytest.mark.parametrize("owner", [None, "{} div 100", "{} div 3"])
+def test_low_links_of_groups_are_those_of_one_search(spark, listed, monkeypatch, owner):
+    """Graphs side by side that together don't fit a task; the last owner is left by edges."""
+    edges = [(a + 100 * i, b + 100 * i) for i in range(4) for a, b in random_graph(i)[1]]
+    labels = [(v + 100 * i, "a") for i in range(4) for v in range(12)]
+    monkeypatch.setattr(scc, "KERNEL_ROWS", 60)
+    monkeypatch.setattr(scc, "CALL_ROWS", 50)
+    node, edge = scc.lowlink(Graph(vertices_of(spark, labels), edges_of(spark, edges)), owner=owner)
+    found, kinds, _ = lowlink.search([v for v, _ in labels], edges)
+    assert {r.id: (r.comp, r.num, r.lowlink, r.parent) for r in node.collect()} == found
+    assert listed(edge) == sorted(kinds, key=str)
