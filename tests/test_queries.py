@@ -21,3 +21,13 @@ def test_query(spark, sf_dir, name):
 
 def test_every_oracle_has_a_query():
     assert set(queries.oracle_sql()) <= set(queries.queries())
+
+
+@pytest.mark.parametrize("name", ["enc_synth_vertices", "enc_synth_edges"])
+def test_synthetic_graphs_follow_the_table(spark, sf_dir, tmp_path, name):
+    """A vertex for each order; other orders, another graph."""
+    at = f"{sf_dir}/orders.parquet"
+    spark.read.parquet(at).where("o_orderkey % 3 = 0").write.parquet(f"{tmp_path}/orders.parquet")
+    all_rows, some = (queries.queries()[name](spark, d) for d in (sf_dir, str(tmp_path)))
+    assert_same(all_rows, queries.oracle_sql()[name], sf_dir)
+    assert 0 < some.count() < all_rows.count()
