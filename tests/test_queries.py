@@ -31,3 +31,11 @@ def test_synthetic_graphs_follow_the_table(spark, sf_dir, tmp_path, name):
     all_rows, some = (queries.queries()[name](spark, d) for d in (sf_dir, str(tmp_path)))
     assert_same(all_rows, queries.oracle_sql()[name], sf_dir)
     assert 0 < some.count() < all_rows.count()
+
+
+def test_automata_follow_the_table(spark, sf_dir, tmp_path):
+    """Expressions of the labels that the table's edges join, and no others."""
+    spark.read.parquet(f"{sf_dir}/events.parquet").where("event_type IN ('view', 'click')").write.parquet(f"{tmp_path}/events.parquet")
+    got = queries.queries()["rpq_nfa"](spark, str(tmp_path)).collect()
+    assert {(r.x, r.y) for r in got} == {(x, y) for x in ("view", "click") for y in ("view", "click")}
+    assert all(r.edges > 0 for r in got) and any(r.is_final for r in got)
