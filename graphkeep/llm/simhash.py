@@ -58,6 +58,11 @@ COPY_JACCARD = 0.8
 BANDS, BAND_ROWS = 25, 4
 #: Shingles that one side of a cell holds; candidates that have more are dealt to more cells.
 CELL_SHINGLES = 1_000_000
+#: A filter of listed rows: the bits of a block, bits that blocks have for each listed row, blocks at most (64 MB).
+#: Beyond it rows share fewer bits, so more rows pass that aren't listed; the join that follows drops them.
+FILTER_BITS, FILTER_SHARE, FILTER_BLOCKS = 8 * 4096, 12, 1 << 14
+#: Bits that a row sets, each placed by 15 bits of a hash.
+FILTER_PROBES = 4
 _ODD, _ADD = np.random.default_rng(HASH_SEED).integers(0, 2**64, (2, BANDS * BAND_ROWS), np.uint64) | np.uint64(1)
 
 
@@ -394,11 +399,34 @@ def similar_labels(docs: DataFrame, members: DataFrame) -> DataFrame:
     return written(found.distinct(), "similar")
 
 
+def _filtered(rows: DataFrame, listed: DataFrame) -> tuple[DataFrame, Column]:
+    """(rows with more columns, whether a row may be listed by doc_id and key). Every listed row may be, of
+    the others about one in a hundred; rows stay where they are, as only the filter's blocks are broadcast."""
+    blocks = min(max(1, -(-listed.count() * FILTER_SHARE // FILTER_BITS)), FILTER_BLOCKS)
+    block = F.pmod(F.xxhash64("doc_id", "key"), F.lit(blocks).cast("bigint")).alias("_block")
+    spread = F.xxhash64("doc_id", "key", F.lit(1))
+    places = [F.shiftrightunsigned(spread, 15 * i).bitwiseAND(F.lit(FILTER_BITS - 1)) for i in range(FILTER_PROBES)]
+    marks = listed.select(block, F.explode(F.array(*places)).alias("_place")).repartition("_block")
+    held = written(marks.groupBy("_block").agg(F.bitmap_construct_agg("_place").alias("_bits")), "filter")
+    met = rows.select("*", block).join(F.broadcast(held), "_block", "left")
+    may = F.col("_bits").isNotNull()
+    for place in places:
+        byte = F.conv(F.hex(F.substring("_bits", F.shiftright(place, 3).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+        may = may & (F.getbit(byte, place.bitwiseAND(F.lit(7)).cast("int")) == 1)
+    return met, may
+
+
 def _rows_of(rows: DataFrame, listed: DataFrame, how: str) -> DataFrame:
-    """rows (with doc_id and key) joined with those listed by doc_id and key; Spark broadcasts the list
-    while its size, which is that of a written table, is under the session's threshold."""
+    """The rows (with doc_id and key) that are listed by doc_id and key ("left_semi"), or the others
+    ("left_anti"); listed names each once. Texts are not shuffled to meet the list, but for those that a
+    filter lets pass: a semi or anti join would be moved before it by the optimizer, an outer one isn't."""
+    met, may = _filtered(rows, listed)
     names = listed.select(F.col("doc_id").alias("_id"), F.col("key").alias("_key"))
-    return rows.join(names, rows["doc_id"].eqNullSafe(names["_id"]) & (rows["key"] == names["_key"]), how)
+    near = met.where(may).select(*rows.columns)
+    exact = near.join(names, near["doc_id"].eqNullSafe(names["_id"]) & (near["key"] == names["_key"]), "left")
+    if how == "left_semi":
+        return exact.where("_key IS NOT NULL").select(*rows.columns)
+    return exact.where("_key IS NULL").select(*rows.columns).unionByName(met.where(~may).select(*rows.columns))
 
 
 def keep_first(docs: DataFrame) -> DataFrame:

@@ -68,3 +68,45 @@ def test_rows_of_one_id_are_told_apart_by_text(spark):
     assert got == sorted([("1", a, "x"), ("1", b, "x"), ("None", c, "x"), ("3", None, "x")], key=str)
     assert simhash.keep_first(docs.limit(0)).collect() == []
     assert simhash.near_duplicates(docs.limit(0)).collect() == []
+
+
+def test_filter_of_listed_rows_loses_and_adds_none(spark, listed, monkeypatch):
+    """Null ids, repeated rows, several blocks, and bits so few that most other rows pass the filter too."""
+    ids = [None, *range(800)]
+    rows = spark.createDataFrame([(i, f"k{j}", "text") for i in ids for j in range(2)] * 2, "doc_id long, key string, text string")
+    every = listed(rows)
+    for bits in (12, 1):
+        monkeypatch.setattr(simhash, "FILTER_SHARE", bits)
+        monkeypatch.setattr(simhash, "FILTER_BITS", 4096)
+        for n in (0, 700):
+            some = spark.createDataFrame([(i, "k1") for i in ids[:n]], "doc_id long, key string")
+            inside = set(ids[:n])
+            want = [r for r in every if r[1] == "k1" and r[0] in inside]
+            assert listed(simhash._rows_of(rows, some, "left_semi")) == want
+            assert listed(simhash._rows_of(rows, some, "left_anti")) == [r for r in every if r[1] != "k1" or r[0] not in inside]
+            met, may = simhash._filtered(rows, some)
+            assert len(want) <= met.where(may).count() <= (1.1 * len(want) + 100 if bits == 12 else len(ids) * 4)
+
+
+def shuffled(spark):
+    store = spark.sparkContext._jsc.sc().statusStore()
+    found, total = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark.sparkContext._jvm.double, 0), None).iterator(), 0
+    while found.hasNext():
+        total += found.next().shuffleWriteBytes()
+    return total
+
+
+def test_texts_stay_where_they_are(spark, tmp_path):
+    """Lists too large to broadcast don't move the texts that they don't name."""
+    pick = np.random.default_rng(5)
+    texts = [" ".join(pick.bytes(4).hex() for _ in range(1500)) for _ in range(300)]
+    texts += [t + " more" for t in texts[:5]]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/docs")
+    docs, size = spark.read.parquet(f"{tmp_path}/docs"), spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        before = shuffled(spark)
+        assert sorted(r.doc_id for r in simhash.keep_first(docs).select("doc_id", "text").collect()) == list(range(300))
+        assert shuffled(spark) - before < 0.5 * sum(map(len, texts))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", size)
